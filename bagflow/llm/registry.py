@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from . import simhash_dedup
+from . import language_id, simhash_dedup
 
 
 def queries() -> dict:
-    return {"op10_simhash_dedup": simhash_dedup.op10_simhash_dedup}
+    return {
+        "op2_language_id": language_id.op2_language_id,
+        "op10_simhash_dedup": simhash_dedup.op10_simhash_dedup,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
