@@ -26,6 +26,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType
 
 from . import _shared
 
@@ -193,7 +194,7 @@ def round_trip(docs: DataFrame, ranks: bytes, pattern: str, keep: tuple[str, ...
     shipped = docs.sparkSession.sparkContext.broadcast(ranks)
     schema = docs.select(*keep).schema.add("n_tokens", "long").add("ids_sha256", "string").add("decoded_sha256", "string")
     if with_ids:
-        schema = schema.add("ids", "array<int>")
+        schema = schema.add("ids", ArrayType(IntegerType()))
     width = len(keep)
 
     def run(batches):

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, language_id, pii_surrogates, simhash_dedup
+from . import byte_bpe, language_id, pii_surrogates, simhash_dedup, source_mixing
 
 
 def queries() -> dict:
     return {
         "op1_pii_surrogates": pii_surrogates.op1_pii_surrogates,
         "op2_language_id": language_id.op2_language_id,
+        "op6_source_mixing": source_mixing.op6_source_mixing,
         "op9_byte_bpe": byte_bpe.op9_byte_bpe,
         "op10_simhash_dedup": simhash_dedup.op10_simhash_dedup,
     }

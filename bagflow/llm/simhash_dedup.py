@@ -28,6 +28,7 @@ an empty table gives an empty result; extra columns are ignored.
 from __future__ import annotations
 
 from itertools import combinations
+from math import comb
 
 import numpy as np
 import pyarrow as pa
@@ -73,12 +74,17 @@ def fingerprints(docs: DataFrame, width: int = 3, id_col: str = "doc_id", text_c
 
 
 def layout(n: int, radius: int) -> tuple[int, int]:
-    """(blocks, blocks that must agree) for n fingerprints: keys long enough that buckets stay small."""
-    for agree in range(1, 8):
-        blocks = radius + agree
-        if BITS * agree // blocks >= min(48, max(24, n.bit_length() + 2)):
-            break
-    return blocks, agree
+    """(blocks, blocks that must agree) for n fingerprints: the least work of rows dealt out and pairs compared.
+
+    More agreeing blocks mean more choices of them, and so more rows, but longer keys and smaller buckets.
+    """
+
+    def work(agree: int) -> float:
+        bits = BITS * agree / (radius + agree)
+        return comb(radius + agree, agree) * n * (1 + 0.05 * n / 2**bits)
+
+    agree = min(range(1, 8), key=work)
+    return radius + agree, agree
 
 
 def pivots(n: int = PIVOTS) -> np.ndarray:
@@ -258,7 +264,7 @@ def op10_simhash_dedup(spark, sf_dir: str) -> DataFrame:
     )
 
 
-def keep_one(docs: DataFrame, width: int = 5, radius: int = 3) -> DataFrame:
+def keep_one(docs: DataFrame, width: int = 5, radius: int = 6) -> DataFrame:
     """docs without near copies: of each component the row with the smallest id stays, of repeated ids one row.
 
     Only ids are joined back; a row whose id is null stays.
