@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, language_id, pii_surrogates, simhash_dedup, source_mixing
+from . import byte_bpe, language_id, lm_scoring, pii_surrogates, simhash_dedup, source_mixing
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_pii_surrogates": pii_surrogates.op1_pii_surrogates,
         "op2_language_id": language_id.op2_language_id,
         "op6_source_mixing": source_mixing.op6_source_mixing,
+        "op8_lm_scoring": lm_scoring.op8_lm_scoring,
         "op9_byte_bpe": byte_bpe.op9_byte_bpe,
         "op10_simhash_dedup": simhash_dedup.op10_simhash_dedup,
     }
