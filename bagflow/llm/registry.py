@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, language_id, lm_scoring, pii_surrogates, simhash_dedup, source_mixing
+from . import byte_bpe, embedding_dedup, language_id, lm_scoring, pii_surrogates, simhash_dedup, source_mixing
 
 
 def queries() -> dict:
     return {
         "op1_pii_surrogates": pii_surrogates.op1_pii_surrogates,
         "op2_language_id": language_id.op2_language_id,
+        "op5_embedding_dedup": embedding_dedup.op5_embedding_dedup,
         "op6_source_mixing": source_mixing.op6_source_mixing,
         "op8_lm_scoring": lm_scoring.op8_lm_scoring,
         "op9_byte_bpe": byte_bpe.op9_byte_bpe,
