@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, embedding_dedup, language_id, lm_scoring, pii_surrogates, simhash_dedup, source_mixing
+from . import byte_bpe, embedding_dedup, language_id, lm_scoring, pii_surrogates, simhash_dedup, source_mixing, topk_search
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op2_language_id": language_id.op2_language_id,
         "op5_embedding_dedup": embedding_dedup.op5_embedding_dedup,
         "op6_source_mixing": source_mixing.op6_source_mixing,
+        "op7_topk_search": topk_search.op7_topk_search,
         "op8_lm_scoring": lm_scoring.op8_lm_scoring,
         "op9_byte_bpe": byte_bpe.op9_byte_bpe,
         "op10_simhash_dedup": simhash_dedup.op10_simhash_dedup,
@@ -18,4 +19,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op7_topk_search": topk_search.OP7_SQL}
