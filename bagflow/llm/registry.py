@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, embedding_dedup, language_id, lm_scoring, pii_surrogates, simhash_dedup, source_mixing, topk_search
+from . import byte_bpe, chat_format, embedding_dedup, language_id, lm_scoring, pii_surrogates, simhash_dedup, source_mixing, topk_search, url_rules
 
 
 def queries() -> dict:
     return {
         "op1_pii_surrogates": pii_surrogates.op1_pii_surrogates,
         "op2_language_id": language_id.op2_language_id,
+        "op3_url_rules": url_rules.op3_url_rules,
+        "op4_chat_format": chat_format.op4_chat_format,
         "op5_embedding_dedup": embedding_dedup.op5_embedding_dedup,
         "op6_source_mixing": source_mixing.op6_source_mixing,
         "op7_topk_search": topk_search.op7_topk_search,
@@ -19,4 +21,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_topk_search": topk_search.OP7_SQL}
+    return {"op4_chat_format": chat_format.OP4_SQL, "op7_topk_search": topk_search.OP7_SQL}
