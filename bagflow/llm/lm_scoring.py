@@ -67,10 +67,20 @@ def _sorted_open(b: bytes) -> np.ndarray:
     return np.cumsum(np.frombuffer(b, np.uint8).reshape(8, -1).T.copy().view("<u8").ravel(), dtype=np.uint64)
 
 
+def _small(n: np.ndarray) -> bytes:
+    """Counts in the narrowest type that holds them, its size first."""
+    size = next(k for k in (1, 2, 4, 8) if not n.size or n.max() < 1 << (8 * k - (k == 8)))
+    return bytes([size]) + zlib.compress(n.astype(f"<u{size}").tobytes(), 1)
+
+
+def _small_open(b: bytes) -> np.ndarray:
+    return np.frombuffer(zlib.decompress(b[1:]), f"<u{b[0]}").astype(np.int64)
+
+
 def pair_keys(first: np.ndarray, second: np.ndarray) -> np.ndarray:
-    """Keys of word pairs, odd; those of words are even."""
+    """Keys of word pairs, 56 bits and odd; those of words are even. Fewer bits make the questions smaller."""
     x = (first ^ (second * np.uint64(MIX))) * np.uint64(0xC2B2AE3D27D4EB4F) + second
-    return (x ^ (x >> np.uint64(29))) * np.uint64(0x165667B19E3779F9) | np.uint64(1)
+    return (x ^ (x >> np.uint64(29))) * np.uint64(0x165667B19E3779F9) & ~np.uint64(255) | np.uint64(1)
 
 
 BLOCK_SCHEMA = "block string, fold int, rows binary, ids binary, sizes binary, starts binary, words binary, toks binary"
@@ -153,13 +163,12 @@ class _Block:
         self.order = np.argsort(self.keys, kind="stable")
 
     def parts(self, n: int):
-        """(part, positions of its keys in the order of the keys)."""
-        part = ((self.keys[self.order] >> np.uint64(1)) % np.uint64(n)).astype(np.int64)
-        by = np.argsort(part, kind="stable")
-        edges = np.searchsorted(part[by], np.arange(n + 1))
+        """(part, positions of its keys in the order of the keys). A part is a range of keys, so their differences are small."""
+        part = (self.keys[self.order] >> np.uint64(32)) * np.uint64(n) >> np.uint64(32)
+        edges = np.searchsorted(part, np.arange(n + 1).astype(np.uint64))
         for p in range(n):
             if edges[p] < edges[p + 1]:
-                yield p, self.order[by[edges[p] : edges[p + 1]]]
+                yield p, self.order[edges[p] : edges[p + 1]]
 
 
 def _opened(batches):
@@ -176,12 +185,11 @@ def questions(blocks: DataFrame, parts: int) -> DataFrame:
 
     def run(batches):
         for row, block in _opened(batches):
-            counts = np.concatenate([block.word_n, block.pair_n]).astype(np.int32)
-            contexts = block.context_n.astype(np.int32)
+            counts = np.concatenate([block.word_n, block.pair_n])
             out = []
             for p, at in block.parts(parts):
-                own = np.concatenate([counts[at], contexts[at[at < block.n_words]]]) if block.fold != OUT else counts[:0]
-                out.append((p, row["block"], _sorted_packed(block.keys[at]), own.tobytes(), block.fold))
+                own = np.concatenate([counts[at], block.context_n[at[at < block.n_words]]]) if block.fold != OUT else counts[:0]
+                out.append((p, row["block"], _sorted_packed(block.keys[at]), _small(own), block.fold))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names)
 
     return blocks.mapInArrow(run, "part int, block string, keys binary, counts binary, fold int")
@@ -220,7 +228,7 @@ def _is_word(keys: np.ndarray) -> np.ndarray:
 
 def _counted(row) -> tuple[np.ndarray, np.ndarray]:
     keys = _sorted_open(row["keys"])
-    flat = np.frombuffer(row["counts"], np.int32).astype(np.int64)
+    flat = _small_open(row["counts"])
     n = np.zeros((4, len(keys)), np.int64)
     n[0] = flat[: len(keys)]
     n[1, _is_word(keys)] = flat[len(keys) :]
@@ -235,8 +243,8 @@ def answers(asked: DataFrame, parts: int) -> DataFrame:
     Two passes over a part's questions: the first sums, the second answers. What a task holds is the part's distinct keys
     with their counts, and the questions' keys as they came.
     """
-    names = ["block", "part", "n", "v", "vr", "total", "total_r"]
-    types = [pa.string(), pa.int32(), pa.binary(), *[pa.int64()] * 4]
+    names = ["block", "fold", "part", "n", "r", "v", "vr", "total", "total_r"]
+    types = [pa.string(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), *[pa.int64()] * 4]
 
     def one(*values):
         return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(values, types, strict=True)], names)
@@ -250,37 +258,39 @@ def answers(asked: DataFrame, parts: int) -> DataFrame:
             for r in own:
                 if r["fold"] != OUT:
                     counts.add(*_counted(r))
-                held.append((r["block"], r["keys"]))
+                held.append((r["block"], r["fold"], r["keys"]))
             counts.settle()
-            for block, packed in held:
+            for block, fold, packed in held:
                 keys = _sorted_open(packed)
                 n = np.zeros((4, len(keys)), np.int64)
                 if len(counts.keys):
                     at = np.minimum(np.searchsorted(counts.keys, keys), len(counts.keys) - 1)
                     found = counts.keys[at] == keys
                     n[:, found] = counts.n[:, at[found]]
-                wide = n.size and n.max() >= 2**31
-                yield one(block, part, (b"q" if wide else b"i") + zlib.compress(n.astype(np.int64 if wide else np.int32).tobytes(), 1), 0, 0, 0, 0)
+                word = _is_word(keys)
+                yield one(block, fold, part, _small(np.concatenate([n[0], n[1, word]])), _small(np.concatenate([n[2], n[3, word]])) if fold == HELD else b"", 0, 0, 0, 0)
             words = counts.n[:, _is_word(counts.keys)]
-            yield one(None, part, b"", int((words[0] > 0).sum()), int((words[2] > 0).sum()), int(words[0].sum()), int(words[2].sum()))
+            yield one(None, -1, part, b"", b"", int((words[0] > 0).sum()), int((words[2] > 0).sum()), int(words[0].sum()), int(words[2].sum()))
 
     return asked.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(
-        run, "block string, part int, n binary, v long, vr long, total long, total_r long"
+        run, "block string, fold int, part int, n binary, r binary, v long, vr long, total long, total_r long"
     )
 
 
-def _estimates(block: _Block, replies, which: int, parts: int):
-    """Per distinct pair of a block: c(pair), c(context), c(word); which: 0 for all counts, 2 for those that EM may see."""
-    n = np.zeros((2, len(block.keys)), np.int64)
+def _estimates(block: _Block, replies, parts: int):
+    """Per distinct pair of a block: c(pair), c(context), c(word)."""
+    n, context = np.zeros(len(block.keys), np.int64), np.zeros(block.n_words, np.int64)
     by_part = {r["part"]: r["n"] for r in replies}
     for p, at in block.parts(parts):
-        raw = by_part[p]
-        n[:, at] = np.frombuffer(zlib.decompress(raw[1:]), np.int64 if raw[:1] == b"q" else np.int32).reshape(4, len(at))[which : which + 2]
-    return n[0, block.n_words :], n[1, block.first], n[0, block.second]
+        got = _small_open(by_part[p])
+        n[at] = got[: len(at)]
+        context[at[at < block.n_words]] = got[len(at) :]
+    return n[block.n_words :], context[block.first], n[block.second]
 
 
-def _met(blocks: DataFrame, replies: DataFrame) -> DataFrame:
-    own = replies.where("block is not null").groupBy("block").agg(F.collect_list(F.struct("part", "n")).alias("replies"))
+def _met(blocks: DataFrame, replies: DataFrame, counts: str) -> DataFrame:
+    """Blocks with their answers; counts: n for those of all training documents, r for those that EM may see."""
+    own = replies.where("block is not null").groupBy("block").agg(F.collect_list(F.struct("part", F.col(counts).alias("n"))).alias("replies"))
     return blocks.join(own, "block")
 
 
@@ -293,7 +303,7 @@ def cells(met: DataFrame, total: int, distinct: int, parts: int) -> DataFrame:
 
     def run(batches):
         for row, block in _opened(batches):
-            pair, context, word = _estimates(block, row["replies"], 2, parts)
+            pair, context, word = _estimates(block, row["replies"], parts)
             with np.errstate(divide="ignore", invalid="ignore"):
                 two = np.where(pair > 0, np.round(STEPS * np.log2(pair / np.maximum(context, 1) * (distinct + 1))), FLOOR).astype(np.int64)
                 one = np.where(word > 0, np.round(STEPS * np.log2(word / max(total, 1) * (distinct + 1))), FLOOR).astype(np.int64)
@@ -330,7 +340,7 @@ SCORE_SCHEMA = "row long, id long, n_tokens long, n_known long, base_score doubl
 def scores(met: DataFrame, total: int, distinct: int, weights: np.ndarray, parts: int) -> DataFrame:
     def run(batches):
         for row, block in _opened(batches):
-            pair, context, word = _estimates(block, row["replies"], 0, parts)
+            pair, context, word = _estimates(block, row["replies"], parts)
             w = weights[_bucket(context)]
             p = w[:, 0] * pair / np.maximum(context, 1) + w[:, 1] * word / max(total, 1) + w[:, 2] / (distinct + 1)
             base = np.log10((word + 1) / (total + distinct + 1))
@@ -356,9 +366,9 @@ def score(docs: DataFrame, fold, id_col: str = "doc_id", text_col: str = "text")
     replies = _shared.written(answers(questions(blocks, parts), parts), "answers")
     r = replies.where("block is null").agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("v", "vr", "total", "total_r")]).first()
     distinct, distinct_r, total, total_r = r
-    held = cells(_met(blocks.where(F.col("fold") == HELD), replies), total_r, distinct_r, parts)
+    held = cells(_met(blocks.where(F.col("fold") == HELD), replies.where(F.col("fold") == HELD), "r"), total_r, distinct_r, parts)
     weights = learned([tuple(c) for c in held.select("bucket", "bigram", "unigram", "n").collect()])
-    pieces = scores(_met(blocks, replies), total, distinct, weights, parts)
+    pieces = scores(_met(blocks, replies, "n"), total, distinct, weights, parts)
     whole = pieces.groupBy("row").agg(F.first("id").alias("id"), *[F.sum(c).alias(c) for c in ("n_tokens", "n_known", "base_score", "score")])
     return whole.withColumn("train_tokens", F.lit(total).cast("long"))
 
