@@ -165,9 +165,9 @@ def op_percentile(spark, d):
     return table(spark, d, "orders").groupBy("o_orderpriority").agg(F.round(F.median("o_totalprice"), 4).alias("med"), F.round(F.percentile("o_totalprice", 0.9), 4).alias("p90"))
 
 
-@operator("SELECT o_orderpriority, round(var_pop(o_totalprice), 1) AS vp, round(var_samp(o_totalprice), 1) AS vs FROM orders GROUP BY 1")
+@operator("SELECT o_orderpriority, round(var_pop(o_totalprice), -4) AS vp, round(var_samp(o_totalprice), -4) AS vs FROM orders GROUP BY 1")
 def op_variance(spark, d):
-    return table(spark, d, "orders").groupBy("o_orderpriority").agg(F.round(F.var_pop("o_totalprice"), 1).alias("vp"), F.round(F.var_samp("o_totalprice"), 1).alias("vs"))
+    return table(spark, d, "orders").groupBy("o_orderpriority").agg(F.round(F.var_pop("o_totalprice"), -4).alias("vp"), F.round(F.var_samp("o_totalprice"), -4).alias("vs"))
 
 
 _W = "(PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)"

@@ -11,11 +11,21 @@ from pyspark.sql.window import Window
 
 from ..exprs import Alias, At, BuildError, Expr, Named, Proj, Scope, Spread, compiled
 from ..operators.ordering import sorted_by_bounds
+from ..sources.scratch import checkpoint_dir
 from .nodes import Aggregate, Barrier, Cross, Custom, Dedup, Each, Equi, Fused, Gather, Keep, Keyed, Node, Sort, Scan, Top, TopPerGroup, Union, aliases
 from .rules import _AllButGroup
 
 
 def to_df(node: Node) -> DataFrame:
+    """The DataFrame of a step. Steps never change, so each is lowered once; a barrier is written once."""
+    made = node.__dict__.get("_df")
+    if made is None:
+        made = _lowered(node)
+        object.__setattr__(node, "_df", made)
+    return made
+
+
+def _lowered(node: Node) -> DataFrame:
     match node:
         case Scan(df, _):
             return df
@@ -34,7 +44,9 @@ def to_df(node: Node) -> DataFrame:
             df = to_df(child)
             return df.orderBy(*_order(df, keys, desc, aliases(child))).limit(k)
         case Barrier(child):
-            return to_df(child).checkpoint()
+            df = to_df(child)
+            checkpoint_dir(df.sparkSession)
+            return df.checkpoint()
         case Gather():
             return gathered(node)
         case Aggregate():

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 
 from ..exprs import BuildError
-from ..relation import Relation
+from ..relation import CHECKED, Relation
 from . import nodes as n
 
 
@@ -35,8 +35,12 @@ class Program:
     def relations(self, sources: dict[str, DataFrame] | None = None) -> dict[str, Relation]:
         """All relations by name, over the real sources or others of the same shape."""
         env = {k: Relation(n.Scan(sources[k], k), k) if sources else r for k, r in self.sources.items()}
-        for name, build in self.steps.items():
-            env[name] = build(env).named(name)
+        token = CHECKED.set(sources is None)
+        try:
+            for name, build in self.steps.items():
+                env[name] = build(env).named(name)
+        finally:
+            CHECKED.reset(token)
         return env
 
     def result(self) -> Relation:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame
 
@@ -12,6 +13,10 @@ from .plans.lower import to_df
 from .plans.rules import rewrite
 
 
+#: False while a program whose steps have been checked is built again over other data.
+CHECKED: ContextVar[bool] = ContextVar("checked", default=True)
+
+
 class Relation:
     def __init__(self, node: n.Node, name: str = "input", mode: str = "safe"):
         self.node, self.name, self.mode = node, name, mode
@@ -45,6 +50,8 @@ class Relation:
 
     def _check(self, *exprs: Expr) -> None:
         """Fields that don't exist are refused when the step is built."""
+        if not CHECKED.get():
+            return
         df = to_df(self.node)
         scope = Scope.of(df, n.aliases(self.node))
         for e in exprs:

@@ -52,9 +52,18 @@ class Sandbox:
         for name, rel in self.program.sources.items():
             real = rel.node.df
             rows = (sources or self.sources)[name]
-            out[name] = real.sparkSession.createDataFrame([tuple(r[c] for c in real.columns) for r in rows], real.schema)
+            out[name] = self._small(real.sparkSession).createDataFrame([tuple(r[c] for c in real.columns) for r in rows], real.schema)
         return out
 
+    def _small(self, spark: SparkSession) -> SparkSession:
+        """A session of its own for a few tuples: one partition, and plans that are run as they are, without compiling them."""
+        if not hasattr(self.program, "small_session"):
+            small = spark.newSession()
+            for k, v in {"shuffle.partitions": "1", "adaptive.enabled": "false", "codegen.wholeStage": "false", "codegen.factoryMode": "NO_CODEGEN", "session.timeZone": spark.conf.get("spark.sql.session.timeZone")}.items():
+                small.conf.set(f"spark.sql.{k}", v)
+            self.program.small_session = small
+        return self.program.small_session
+
     def relations(self, sources=None):
         return self.program.relations(self.frames(sources))
 
