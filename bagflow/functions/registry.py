@@ -14,6 +14,7 @@ from dataclasses import dataclass
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import _parse_datatype_string
 
 
 @dataclass(frozen=True)
@@ -82,7 +83,9 @@ class Algebraic:
     def over(self, df: DataFrame, key: str, value: str, name: str = "value") -> DataFrame:
         kind = df.schema[key].dataType.simpleString()
         states = df.select(F.col(key).alias("key"), F.col(value).alias("value")).mapInArrow(self._partial, f"key {kind}, state string")
-        return states.groupBy("key").applyInArrow(self._merged(), f"key {kind}, value {self.returns}").select(F.col("key").alias(key), F.col("value").alias(name))
+        dealt = states.repartition("key").sortWithinPartitions("key")
+        value = _arrow(_parse_datatype_string(self.returns))
+        return dealt.mapInArrow(lambda batches: self._merged(batches, value), f"key {kind}, value {self.returns}").select(F.col("key").alias(key), F.col("value").alias(name))
 
     def _partial(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         most = 100_000  # states held at once; beyond, they are handed on early and combined later
@@ -103,22 +106,36 @@ class Algebraic:
         if states:
             yield told()
 
-    def _merged(self):
-        me = self
+    def _merged(self, batches: Iterator[pa.RecordBatch], value: pa.DataType) -> Iterator[pa.RecordBatch]:
+        """States come sorted by key, and a key's states pass by as a stream."""
+        from itertools import groupby
 
-        def run(table: pa.Table) -> pa.Table:
-            state = me.zero()
-            for s in table.column("state").to_pylist():
-                state = me.combine(state, json.loads(s))
-            return pa.table({"key": table.column("key").slice(0, 1), "value": [me.final(state)]})
+        kind = None
+        out: list[tuple] = []
 
-        return run
+        def pairs():
+            nonlocal kind
+            for b in batches:
+                kind = b.schema.field(0).type
+                yield from zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)
+
+        def told():
+            return pa.RecordBatch.from_arrays([pa.array([k for k, _ in out], kind), pa.array([v for _, v in out], value)], ["key", "value"])
+
+        for k, own in groupby(pairs(), key=lambda p: p[0]):
+            state = self.zero()
+            for _, s in own:
+                state = self.combine(state, json.loads(s))
+            out.append((k, self.final(state)))
+            if len(out) >= 10_000:
+                yield told()
+                out = []
+        if out:
+            yield told()
 
 
 def external_fn(command: list[str], df: DataFrame, schema: str) -> DataFrame:
     """df through an external process, one per partition: JSON lines in, JSON lines of the schema out."""
-    from pyspark.sql.types import _parse_datatype_string
-
     out_type = pa.schema([pa.field(f.name, _arrow(f.dataType)) for f in _parse_datatype_string(schema)])
 
     def run(batches):

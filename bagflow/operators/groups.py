@@ -36,12 +36,32 @@ def cogroup_apply(keyed: list[Keyed], fn: Callable[[tuple, list[list[dict]]], It
     fields = _parse_datatype_string(schema).fields
     kinds = pa.schema([pa.field(f.name, _arrow(f.dataType)) for f in fields])
 
-    def run(key: tuple, table: pa.Table) -> pa.Table:
-        bags = [[x for x in table.column(f"__b{i}").to_pylist() if x is not None] for i in range(k)]
-        out = list(fn(tuple(v.as_py() for v in key), bags))
-        return pa.table([pa.array([r[j] for r in out], f.type) for j, f in enumerate(kinds)], schema=kinds)
+    keys = [f"__k{i}" for i in range(n)]
 
-    return from_frame(rows.groupBy(*[f"__k{i}" for i in range(n)]).applyInArrow(lambda key, t: run(key, t), schema), "result")
+    def run(batches):
+        """Rows come sorted by key; the bags of one key are held at a time."""
+        from itertools import groupby
+
+        tuples = (tuple(r.values()) for b in batches for r in b.to_pylist())
+        out: list[tuple] = []
+
+        def told():
+            return pa.RecordBatch.from_arrays([pa.array([r[j] for r in out], f.type) for j, f in enumerate(kinds)], schema=kinds)
+
+        for key, own in groupby(tuples, key=lambda t: t[:n]):
+            bags: list[list[dict]] = [[] for _ in range(k)]
+            for t in own:
+                for i, item in enumerate(t[n:]):
+                    if item is not None:
+                        bags[i].append(item)
+            out.extend(fn(key, bags))
+            if len(out) >= 10_000:
+                yield told()
+                out = []
+        yield told()
+
+    dealt = rows.select(*keys, *[f"__b{i}" for i in range(k)]).repartition(*keys).sortWithinPartitions(*keys)
+    return from_frame(dealt.mapInArrow(run, schema), "result")
 
 
 def map_reduce(rel: Relation, mapper, reducer, schema: str, key_type: str = "string", value_type: str = "long", combiner=None) -> Relation:
@@ -67,13 +87,26 @@ def map_reduce(rel: Relation, mapper, reducer, schema: str, key_type: str = "str
                 pairs = list(held.items())
             yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in pairs], pair.field(0).type), pa.array([p[1] for p in pairs], pair.field(1).type)], schema=pair)
 
-    def reduced(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        values = (v for b in batches for v in b.column(1).to_pylist())
-        rows = list(reducer(key[0].as_py(), values))
-        yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], f.type) for j, f in enumerate(out_kinds)], schema=out_kinds)
+    def reduced(batches):
+        """Pairs come sorted by key: a key's values pass by as a stream, over batches too."""
+        from itertools import groupby
+
+        pairs = (p for b in batches for p in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True))
+        rows: list[tuple] = []
+
+        def told():
+            return pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], f.type) for j, f in enumerate(out_kinds)], schema=out_kinds)
+
+        for key, own in groupby(pairs, key=lambda p: p[0]):
+            for row in reducer(key, (v for _, v in own)):
+                rows.append(row)
+                if len(rows) >= 10_000:
+                    yield told()
+                    rows = []
+        yield told()
 
     pairs = rel.to_frame().mapInArrow(mapped, f"key {key_type}, value {value_type}")
-    return from_frame(group_apply(pairs, ["key"], reduced, schema), "reduced")
+    return from_frame(pairs.repartition("key").sortWithinPartitions("key").mapInArrow(reduced, schema), "reduced")
 
 
 def salted_sum(df: DataFrame, key: str, value: str, salts: int = 16) -> DataFrame:

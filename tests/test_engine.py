@@ -186,7 +186,7 @@ def test_plans_are_as_wanted(spark, sf):
     assert "Join" in joined and "Generate" not in joined
     assert measures.exchanges(w.cogroup_aggregates(spark, sf)) == 1  # the positions of the results view are pruned
     assert measures.exchanges(gather(w.revenue(spark, sf).by("query_key"), w.revenue(spark, sf).named("again").by("query_key")).to_frame()) == 1
-    assert "rangepartitioning" in plan_of(from_frame(spark.range(10)).sort("id").to_frame())
+    assert "rangepartitioning" in plan_of(from_frame(spark.range(10).select((-F.col("id")).alias("id"))).sort("id").to_frame())
     assert "p_partkey#" not in plan_of(w.big_category_avg(spark, sf))
     assert "PushedFilters: [IsNotNull(o_custkey), LessThan(o_custkey,100)]" in plan_of(w.group_filter_pushed(spark, sf))
 
