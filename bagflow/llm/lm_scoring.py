@@ -39,7 +39,7 @@ from pyspark.sql import functions as F
 
 from . import _shared
 
-BLOCK_TOKENS = 1_000_000
+BLOCK_TOKENS = 700_000
 LEAST_PARTS = 64
 BUCKETS = 40
 STEPS = 4  # cells per power of two
