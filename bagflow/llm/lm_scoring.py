@@ -362,7 +362,7 @@ def score(docs: DataFrame, fold, id_col: str = "doc_id", text_col: str = "text")
     """
     named = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("id"), fold.cast("int").alias("fold"), F.col(text_col).cast("string").alias("text"))
     blocks = _shared.written(blocks_of(named), "blocks")
-    parts = max(LEAST_PARTS, blocks.count() // 4)
+    parts = max(LEAST_PARTS, blocks.count() // 2)
     replies = _shared.written(answers(questions(blocks, parts), parts), "answers")
     r = replies.where("block is null").agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("v", "vr", "total", "total_r")]).first()
     distinct, distinct_r, total, total_r = r
