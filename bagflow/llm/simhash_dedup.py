@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import _shared
+from . import _shared, set_join
 
 BITS = 64
 PIVOTS = 16
@@ -264,12 +264,13 @@ def op10_simhash_dedup(spark, sf_dir: str) -> DataFrame:
     )
 
 
-def keep_one(docs: DataFrame, width: int = 5, radius: int = 6) -> DataFrame:
+def keep_one(docs: DataFrame, width: int = 5) -> DataFrame:
     """docs without near copies: of each component the row with the smallest id stays, of repeated ids one row.
 
-    Only ids are joined back; a row whose id is null stays.
+    Components are of texts whose shingles have a Jaccard similarity of 0.8 or more (see `set_join`), not of fingerprints:
+    those of 64 bits can't tell 0.8. Only ids are joined back; a row whose id is null stays.
     """
-    verdict = classify(docs, width, radius)
+    verdict = _shared.written(set_join.classify(docs, width), "verdict")
     kept = verdict.where("id = component").select(F.col("id").alias("doc_id")).distinct()
     cols = docs.columns
     one = docs.where("doc_id is not null").join(kept, "doc_id", "left_semi")

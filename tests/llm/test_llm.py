@@ -12,7 +12,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from bagflow.llm import _shared, byte_bpe, chat_format, embedding_dedup, language_id, lm_scoring, pii_surrogates, simhash_dedup, source_mixing, topk_search, url_rules
+from bagflow.llm import _shared, byte_bpe, chat_format, embedding_dedup, language_id, lm_scoring, pii_surrogates, set_join, simhash_dedup, source_mixing, topk_search, url_rules
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long, fp string, n long, block int, tokens string"
 
@@ -472,3 +472,32 @@ def test_pipeline_on_odd_documents(spark):
         for name, stage in corpus_pipeline.STAGES:
             source = _shared.written(stage(spark, source, ""), name)
         assert source.columns[:2] == ["doc_id", "source"]
+
+
+def test_near_copies_by_jaccard_brute_force(spark, monkeypatch):
+    rng = random.Random(8)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    passage, texts = [word() for _ in range(40)], []
+    for _ in range(12):
+        base = [word() for _ in range(rng.randrange(60, 300))] + passage
+        for _ in range(6):
+            own = list(base)
+            for at in rng.sample(range(len(base)), rng.randrange(9)):
+                own[at] = word()
+            texts.append(" ".join(own))
+    texts += ["", "one two", "ONE  two", "one two three"]
+    sets = []
+    for t in texts:
+        w = t.lower().split()
+        sets.append({tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set())
+    pairs = [(a, b) for a in range(len(sets)) for b in range(a) if sets[a] | sets[b] and 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])]
+    want = brute_components(pairs, range(len(sets)))
+    assert 30 < len(set(want.values())) < len(texts) - 10
+    frame = docs(spark, [(i, t, "en", "s") for i, t in enumerate(texts)])
+    got = {r.id: r.component for r in set_join.classify(frame).collect()}
+    assert got == want
+    assert {r.doc_id for r in simhash_dedup.keep_one(frame).collect()} == set(want.values())
+    reps = frame.select(F.col("doc_id").alias("id"), "text")
+    monkeypatch.setattr(set_join, "COMMON", 10**9)  # no order by count, and buckets in chunks of three: other work, the same links
+    found = [(r.a, r.b) for r in set_join.links(reps, bucket_rows=3).collect()]
+    assert set(found) <= {(b, a) for a, b in pairs} and brute_components(found, range(len(sets))) == want
