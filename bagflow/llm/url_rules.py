@@ -5,7 +5,7 @@ the longest fitting rule wins. A url that no listed rule fits is judged by mined
 
 Mining: a url's tokens are its host's labels, path segments and query keys, each marked by where it stands. Labelled pages
 become item sets of their tokens and their label; FP-growth finds frequent token combinations, and the
-association rules whose consequence is the label "bad" are pruned by confidence and support. A rule with a sub-rule
+association rules whose consequence is the label "bad" are pruned by confidence and support. All tokens of a url count; those on fewer bad pages can be in no rule and are dropped first. A rule with a sub-rule
 that is as confident is redundant and goes too.
 
 Matching: an inverted index has each rule under its rarest token. A url's tokens look up rules there, and a rule fires if
@@ -22,6 +22,8 @@ an empty result; extra columns are ignored.
 
 from __future__ import annotations
 
+from math import ceil
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -35,11 +37,10 @@ LISTED = (
     ("net", "/es/", "block"),
     ("net", "/fr/", "block"),
 )
-MIN_SUPPORT = 0.005
 MIN_CONFIDENCE = 0.5
 MIN_PAGES = 20
+MIN_SUPPORT = 0.005
 BAD = "label:bad"
-MOST_TOKENS = 24
 
 
 def host_of(url: Column) -> Column:
@@ -61,33 +62,59 @@ def listed_rule(host: Column, path: Column, rules=LISTED) -> tuple[Column, Colum
 
 
 def tokens_of(url: Column) -> Column:
-    """Distinct tokens of a url: host labels, path segments, query keys; the first `MOST_TOKENS` of each kind."""
-    part = lambda mark, items: F.transform(F.filter(F.slice(items, 1, MOST_TOKENS), lambda x: x != ""), lambda x: F.concat(F.lit(mark), x))
+    """Distinct tokens of a url: host labels, path segments, query keys, all of them."""
+    part = lambda mark, items: F.transform(F.filter(items, lambda x: x != ""), lambda x: F.concat(F.lit(mark), x))
     query = F.regexp_extract(url, r"\?([^#]*)", 1)
     keys = F.transform(F.split(query, "&"), lambda x: F.substring_index(x, "=", 1))
     found = F.concat(part("host:", F.split(host_of(url), r"\.")), part("path:", F.split(path_of(url), "/")), part("key:", keys))
     return F.coalesce(F.array_distinct(found), F.array().cast("array<string>"))
 
 
-def mined(labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE) -> DataFrame:
-    """(rule, tokens, confidence, support) from labelled urls (tokens, bad): token combinations that tell a bad page."""
+def frequent(labelled: DataFrame, min_pages: int) -> DataFrame:
+    """(token, class) of the tokens on `min_pages` bad pages or more: no other can be in a rule.
+
+    Tokens on the same labelled pages are of one class, named by its first token, so that a long run of tokens that always
+    come together doesn't make FP-growth count all its subsets. labelled: (row_key, tokens, bad).
+    """
+    each = labelled.select(F.explode("tokens").alias("token"), "bad", F.xxhash64("row_key").alias("h1"), F.xxhash64(F.lit(1), "row_key").alias("h2"))
+    seen = each.groupBy("token").agg(F.count_if("bad").alias("n_bad"), F.count("*").alias("n"), F.bit_xor("h1").alias("h1"), F.bit_xor("h2").alias("h2"))
+    seen = _shared.written(seen.where(F.col("n_bad") >= min_pages), "frequent")
+    first = seen.groupBy("n", "h1", "h2").agg(F.min("token").alias("class"))
+    return seen.join(first, ["n", "h1", "h2"]).select("token", "class")
+
+
+def mined(labelled: DataFrame, min_pages: int = MIN_PAGES, min_confidence: float = MIN_CONFIDENCE) -> DataFrame:
+    """(rule, tokens, confidence, support) from labelled urls (row_key, tokens, bad): token combinations that tell a bad page."""
     from pyspark.ml.fpm import FPGrowth
 
     spark = labelled.sparkSession
-    items = labelled.where(F.size("tokens") > 0).select(F.when(F.col("bad"), F.array_append("tokens", F.lit(BAD))).otherwise(F.col("tokens")).alias("items"))
-    empty = spark.createDataFrame([], "rule string, tokens array<string>, confidence double, support double")
-    if not items.where(F.array_contains("items", BAD)).take(1):
-        return empty
-    # few labelled pages make no rule: a combination must be on MIN_PAGES pages at least
-    least = max(min_support, min(1.0, MIN_PAGES / items.count()))
-    model = FPGrowth(itemsCol="items", minSupport=least, minConfidence=min_confidence).fit(items)
-    rules = model.associationRules.where(F.array_contains("consequent", BAD)).select(F.array_sort("antecedent").alias("tokens"), "confidence", "support")
+    total = labelled.count()
+    min_pages = max(min_pages, ceil(MIN_SUPPORT * total))
+    classes = _shared.written(frequent(labelled, min_pages), "classes")
+    if not classes.take(1):
+        return spark.createDataFrame([], "rule string, tokens array<string>, confidence double, support double")
+    own = labelled.select("row_key", "bad", F.explode("tokens").alias("token")).join(classes, "token")
+    own = own.groupBy("row_key", "bad").agg(F.collect_set("class").alias("tokens"))
+    items = _shared.written(own.select(F.when(F.col("bad"), F.array_append("tokens", F.lit(BAD))).otherwise(F.col("tokens")).alias("items")), "items")
+    n = items.count()
+    # half a page less, so that rounding of the share never asks for one page more
+    model = FPGrowth(itemsCol="items", minSupport=max(0.0, (min_pages - 0.5) / n), minConfidence=min_confidence).fit(items)
+    rules = model.associationRules.where(F.array_contains("consequent", BAD)).select(F.array_sort("antecedent").alias("tokens"), "confidence", (F.col("support") * n / total).alias("support"))
     rules = _shared.written(rules.withColumn("rule", F.concat_ws(" ", "tokens")), "rules")
-    # a rule that holds a rule no less confident adds nothing; sub-rules are met by their tokens, not by all pairs
+    # a rule that holds a rule no less confident adds nothing; sub-rules are looked up under the token that fewest rules hold
     each = rules.select("rule", F.col("tokens").alias("whole"), "confidence", F.size("tokens").alias("n"), F.explode("tokens").alias("token"))
-    small = rules.select(F.col("rule").alias("sub"), F.col("confidence").alias("sub_confidence"), F.size("tokens").alias("m"), F.explode("tokens").alias("token"))
-    held = each.join(small, "token").where("m < n and sub_confidence >= confidence").groupBy("rule", "sub", "m").count().where("count = m")
-    return rules.join(held.select("rule").distinct(), "rule", "left_anti").select("rule", "tokens", "confidence", "support")
+    small = index_of(rules, each.groupBy("token").agg(F.count("*").alias("pages")))
+    small = small.select("token", F.col("tokens").alias("part"), F.col("confidence").alias("sub_confidence"), F.size("tokens").alias("m"))
+    held = each.join(small, "token").where("m < n and sub_confidence >= confidence").where(F.size(F.array_except("part", "whole")) == 0)
+    rules = rules.join(held.select("rule").distinct(), "rule", "left_anti")
+    # each class stands for its tokens: a rule for every choice of one token of each of its classes
+    members = classes.groupBy("class").agg(F.collect_list("token").alias("members"))
+    placed = rules.select("rule", "confidence", "support", F.posexplode("tokens").alias("at", "class")).join(members, "class")
+    placed = placed.groupBy("rule", "confidence", "support").agg(F.sort_array(F.collect_list(F.struct("at", "members"))).alias("placed"))
+    start = F.array(F.array().cast("array<string>"))
+    chosen = F.aggregate("placed", start, lambda acc, p: F.flatten(F.transform(acc, lambda x: F.transform(p["members"], lambda t: F.array_append(x, t)))))
+    out = placed.select("confidence", "support", F.explode(chosen).alias("tokens")).withColumn("tokens", F.array_sort("tokens"))
+    return out.select(F.concat_ws(" ", "tokens").alias("rule"), "tokens", "confidence", "support")
 
 
 def index_of(rules: DataFrame, frequency: DataFrame) -> DataFrame:
@@ -111,7 +138,7 @@ def judged(pages: DataFrame, labels: DataFrame, id_col: str = "page_id", url_col
     rule, verdict = listed_rule(F.col("host"), F.col("path"))
     rows = rows.withColumn("rule", rule).withColumn("listed", verdict)
     tokened = rows.withColumn("tokens", tokens_of(F.col("url")))
-    known = tokened.join(labels.groupBy(F.col("id")).agg(F.max("bad").alias("bad")), "id").select("tokens", "bad")
+    known = tokened.join(labels.groupBy(F.col("id")).agg(F.max("bad").alias("bad")), "id").select(F.monotonically_increasing_id().alias("row_key"), "tokens", "bad")
     rules = mined(_shared.written(known, "labelled"))
     rules = _shared.written(rules, "rules")
     if not rules.take(1):

@@ -501,3 +501,13 @@ def test_near_copies_by_jaccard_brute_force(spark, monkeypatch):
     monkeypatch.setattr(set_join, "COMMON", 10**9)  # no order by count, and buckets in chunks of three: other work, the same links
     found = [(r.a, r.b) for r in set_join.links(reps, bucket_rows=3).collect()]
     assert set(found) <= {(b, a) for a, b in pairs} and brute_components(found, range(len(sets))) == want
+
+
+def test_tokens_at_the_end_of_long_urls_count(spark):
+    deep, long = "/".join(f"d{j}" for j in range(30)), "&".join(f"k{j}=1" for j in range(30))
+    rows = [(k, f"http://h{k}.org/{deep}/{'fine' if k % 3 else 'evil'}?{long}&{'calm' if k % 3 else 'bait'}=1") for k in range(60)]
+    rows += [(100, "http://new.org/evil"), (101, "http://new.org/?bait=2"), (102, "http://new.org/fine")]
+    pages = spark.createDataFrame(rows, "page_id long, url string")
+    labels = spark.createDataFrame([(k, k % 3 == 0) for k in range(60)], "id long, bad boolean")
+    got = {r.id: r.verdict for r in url_rules.judged(pages, labels).collect()}
+    assert got == {k: "block" if k in (100, 101) or k < 60 and k % 3 == 0 else "allow" for k, _ in rows}
