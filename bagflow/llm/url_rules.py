@@ -5,7 +5,8 @@ the longest fitting rule wins. A url that no listed rule fits is judged by mined
 
 Mining: a url's tokens are its host's labels, path segments and query keys, each marked by where it stands. Labelled pages
 become item sets of their tokens and their label; FP-growth finds frequent token combinations, and the
-association rules whose consequence is the label "bad" are pruned by confidence and support. All tokens of a url count; those on fewer bad pages can be in no rule and are dropped first. A rule with a sub-rule
+association rules whose consequence is the label "bad" are pruned by confidence and support: `MIN_PAGES` bad pages, whatever the
+number of labelled ones. All tokens of a url count; those on fewer bad pages can be in no rule and are dropped first. A rule with a sub-rule
 that is as confident is redundant and goes too.
 
 Matching: an inverted index has each rule under its rarest token. A url's tokens look up rules there, and a rule fires if
@@ -22,8 +23,6 @@ an empty result; extra columns are ignored.
 
 from __future__ import annotations
 
-from math import ceil
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -38,8 +37,7 @@ LISTED = (
     ("net", "/fr/", "block"),
 )
 MIN_CONFIDENCE = 0.5
-MIN_PAGES = 20
-MIN_SUPPORT = 0.005
+MIN_PAGES = 20  # at every size of the input
 BAD = "label:bad"
 
 
@@ -89,7 +87,6 @@ def mined(labelled: DataFrame, min_pages: int = MIN_PAGES, min_confidence: float
 
     spark = labelled.sparkSession
     total = labelled.count()
-    min_pages = max(min_pages, ceil(MIN_SUPPORT * total))
     classes = _shared.written(frequent(labelled, min_pages), "classes")
     if not classes.take(1):
         return spark.createDataFrame([], "rule string, tokens array<string>, confidence double, support double")

@@ -511,3 +511,10 @@ def test_tokens_at_the_end_of_long_urls_count(spark):
     labels = spark.createDataFrame([(k, k % 3 == 0) for k in range(60)], "id long, bad boolean")
     got = {r.id: r.verdict for r in url_rules.judged(pages, labels).collect()}
     assert got == {k: "block" if k in (100, 101) or k < 60 and k % 3 == 0 else "allow" for k, _ in rows}
+
+
+def test_support_does_not_grow_with_the_labels(spark):
+    pages = spark.range(10_000).select(F.col("id").alias("page_id"), F.when(F.col("id") < 20, F.concat(F.lit("http://bad.org/"), "id")).when(F.col("id") < 39, F.concat(F.lit("http://few.org/"), "id")).otherwise(F.concat(F.lit("http://x"), "id", F.lit(".org/"))).alias("url"))
+    labels = spark.range(10_000).select("id", (F.col("id") < 39).alias("bad"))
+    got = {r.id: r.verdict for r in url_rules.judged(pages, labels).where("id < 60").collect()}
+    assert got == {k: "block" if k < 20 else "allow" for k in range(60)}
