@@ -60,7 +60,7 @@ PATTERNS = (
 )
 FIND = "|".join(f"(?:{p})" for _, p in PATTERNS)
 #: What a text must hold for any pattern to fit: cheap, and false for most texts.
-HINT = rf"[0-9@]|[=:]\s{{0,3}}[\"']?[A-Za-z0-9+/_-]{{8}}|(?<![\p{{L}}])(?:{'|'.join(TITLES)}|{_given})[. ]"
+HINT = rf"[0-9@]|AKIA[A-Z]{{16}}|[=:]\s{{0,3}}[\"']?[A-Za-z0-9+/_-]{{8}}|(?<![\p{{L}}])(?:{'|'.join(TITLES)}|{_given})[. ]"
 
 
 def finds(text: Column) -> Column:
