@@ -11,7 +11,7 @@ Fitting reads at most about `rows_per_label` labelled rows of each language, cho
 
 Defined cases: null text, empty text or a text without letters is `und` with score 0; a null id is scored like any
 other, is never held out and may be learned from; ties between languages go to the first by name; rows repeat as they
-are; without any labelled row every text is `und`; extra columns are ignored by `predict` and kept by `keep_known`.
+are; without any labelled row every text is `und`, and `keep_known` keeps those with letters; extra columns are ignored by `predict` and kept by `keep_known`.
 """
 
 from __future__ import annotations
@@ -173,8 +173,12 @@ def op2_language_id(spark, sf_dir: str) -> DataFrame:
     return found.select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
 
 
-def keep_known(docs: DataFrame, min_score: float = 0.0) -> DataFrame:
-    """docs without texts that have no language: null, without letters, or (on request) below a score."""
-    model = fit(docs.where(~held_out()))
-    found = predict(docs, model, keep=tuple(docs.columns))
-    return found.where((F.col("lang_pred") != "und") & (F.col("score") >= min_score)).select(*docs.columns)
+def keep_known(docs: DataFrame) -> DataFrame:
+    """docs without texts that have no letters; a null lang becomes the predicted one, if any row tells a language."""
+    labels, matrix = fit(docs.where(~held_out()))
+    named = bool(labels)
+    # without labels one nameless language stands for all, so that texts with letters stay
+    model = (labels, matrix) if named else ([""], np.zeros((len(matrix), 1), np.float32))
+    found = predict(docs, model, keep=tuple(docs.columns)).where("lang_pred <> 'und'")
+    lang = F.coalesce("lang", "lang_pred") if named else F.col("lang")
+    return found.select(*[lang.alias("lang") if c == "lang" else F.col(c) for c in docs.columns])

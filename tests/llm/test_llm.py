@@ -532,3 +532,11 @@ def test_every_pattern_passes_the_hint(spark):
     got = pii_surrogates.replaced(spark.createDataFrame(rows, "doc_id long, text string"), "k").collect()
     assert [r.n_entities for r in got] == [1] * len(rows)
     assert not any("QWERTYUIOPASDFGH" in r.text for r in got)
+
+
+def test_kept_documents_get_the_language_predicted(spark):
+    rows = [(k, "the house and the dog", "en", "s") for k in range(9)] + [(k + 9, "das haus und der hund", "de", "s") for k in range(9)]
+    got = {r.doc_id: r.lang for r in language_id.keep_known(docs(spark, [*rows, (50, "und der hund", None, "s"), (51, "...", None, "s")])).collect()}
+    assert got == {r[0]: r[2] for r in rows} | {50: "de"}
+    bare = [(1, "some words", None, "s"), (2, "123 ...", None, "s"), (3, None, None, "s")]
+    assert [(r.doc_id, r.lang) for r in language_id.keep_known(docs(spark, bare)).collect()] == [(1, None)]
