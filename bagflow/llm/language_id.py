@@ -34,7 +34,7 @@ def letter_table() -> np.ndarray:
     """For each code point its lower-case letter, or 0 where it is no letter. Built once per worker."""
     if "letters" not in _tables:
         t = np.zeros(0x110000, np.uint32)
-        for c in range(0x30000):  # the planes that hold letters
+        for c in range(0x110000):
             ch = chr(c)
             if ch.isalpha():
                 low = ch.lower()

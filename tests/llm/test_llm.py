@@ -540,3 +540,10 @@ def test_kept_documents_get_the_language_predicted(spark):
     assert got == {r[0]: r[2] for r in rows} | {50: "de"}
     bare = [(1, "some words", None, "s"), (2, "123 ...", None, "s"), (3, None, None, "s")]
     assert [(r.doc_id, r.lang) for r in language_id.keep_known(docs(spark, bare)).collect()] == [(1, None)]
+
+
+def test_letters_of_all_planes_count(spark):
+    table = language_id.letter_table()
+    assert all((table[c] != 0) == chr(c).isalpha() for c in range(0x110000))
+    model = language_id.fit(docs(spark, [(k, "the dog", "en", "s") for k in range(9)]))
+    assert language_id.predict(docs(spark, [(1, chr(0x30001) + chr(0x31350), None, None)]), model).first().lang_pred == "en"
