@@ -547,3 +547,12 @@ def test_letters_of_all_planes_count(spark):
     assert all((table[c] != 0) == chr(c).isalpha() for c in range(0x110000))
     model = language_id.fit(docs(spark, [(k, "the dog", "en", "s") for k in range(9)]))
     assert language_id.predict(docs(spark, [(1, chr(0x30001) + chr(0x31350), None, None)]), model).first().lang_pred == "en"
+
+
+def test_chat_rewriting_of_long_prefixes_is_reported():
+    turns = [("user" if k % 2 == 0 else "assistant", f"t{k}") for k in range(100)]
+    reminds = lambda ts: ("[be brief]" if len(ts) > 80 and ts[-1][0] == "user" else "") + chat_format.marked_turns(ts)
+    with pytest.raises(chat_format.RewritesHistory) as why:
+        chat_format.rendered(reminds, turns)
+    assert why.value.args[0] == 80
+    assert chat_format.rendered(chat_format.marked_turns, turns) == chat_format.rendered(chat_format.marked_turns, turns, prefix_stable=True)
