@@ -165,7 +165,7 @@ def _dressed(kind: Column, find: Column, drawn: Column) -> Column:
         )
 
     digits = F.aggregate(F.split(find, ""), F.struct(F.lit("").alias("out"), F.lit(0).alias("k")), put, lambda a: a["out"])
-    capital = F.concat(F.upper(F.substring(drawn, 1, 1)), F.substring(drawn, 2, 1000))
+    capital = F.concat(F.upper(F.substring(drawn, 1, 1)), F.substring(drawn, F.lit(2), F.length(drawn)))
     return (
         F.when(kind.isin("phone", "card", "ssn"), digits)
         .when(kind == "secret", F.concat(_secret_head(find), drawn))

@@ -556,3 +556,9 @@ def test_chat_rewriting_of_long_prefixes_is_reported():
         chat_format.rendered(reminds, turns)
     assert why.value.args[0] == 80
     assert chat_format.rendered(chat_format.marked_turns, turns) == chat_format.rendered(chat_format.marked_turns, turns, prefix_stable=True)
+
+
+def test_long_surnames_keep_their_length(spark):
+    long = "B" + "ab" * 900
+    got = pii_surrogates.replaced(spark.createDataFrame([(1, f"Mr. {long} left")], "doc_id long, text string"), "k").first()
+    assert got.n_entities == 1 and len(got.text) == len(f"Mr. {long} left") and long not in got.text
