@@ -3,14 +3,18 @@ r"""Byte-level BPE encoding and decoding by recursive queries, one DuckDB databa
 Encoding: a text is cut into the matches of the tokenizer's pattern, and each match (a word) is encoded by itself. The
 partition's new words become rows of a table of token lists, one token per byte at first. A recursive query unnests
 each word's token positions to rows, joins neighbours to the merge table, takes for each word its leftmost pair
-of least rank, contracts it, and goes on with the words that had a pair until none is left.
+of least rank, contracts it, and goes on with the words that had a pair until none is left. It is keyed by word, so only
+the latest state of each word is held, and words are handed to it in portions of `BYTES_AT_ONCE`.
 
-Decoding: token-position rows join the vocabulary, are ordered by text and position, and are concatenated. Pieces are
+A word of more than `WINDOW` bytes goes through the same query as overlapping windows, which are then spliced at a token that two
+windows share. That is exact, whatever the ranks: contractions inside a stretch of whole tokens never depend on what
+is outside it, so tokens are the encoding of their bytes if each two neighbours are the encoding of theirs, and in a
+splice each two neighbours come from one window. Windows without a shared token are tried again with longer ones, up to the whole word.
+
+Decoding: token-position rows join the vocabulary and are concatenated in order of position. Pieces are
 held as Latin-1 strings, one character per byte, so tokens that end inside a character are no trouble.
 
-Words of up to `LONG` bytes go through the query. Each step of it rewrites a word, so the work is quadratic in the
-word's length; longer words (runs without a break, which real texts do hold) are contracted exactly by a heap, in
-O(n log n). What has been encoded is remembered per partition, in a table of bounded size. The vocabulary reaches the executors by broadcast; its size is checked.
+What has been encoded is remembered per partition, in a table of bounded size. The vocabulary reaches the executors by broadcast; its size is checked.
 
 Defined cases: null and empty texts have no tokens, the ids "" and the decoded bytes b""; repeated rows stay; a lone
 surrogate can't occur in a table's text; an empty table gives an empty result; other columns are ignored or kept.
@@ -20,7 +24,8 @@ from __future__ import annotations
 
 import base64
 import hashlib
-import heapq
+from array import array
+from bisect import bisect_left, bisect_right
 
 import numpy as np
 import pyarrow as pa
@@ -30,32 +35,30 @@ from pyspark.sql.types import ArrayType, IntegerType
 
 from . import _shared
 
-LONG = 256
-NEW_WORDS = 20_000
+WINDOW, OVERLAP = 256, 64
+BYTES_AT_ONCE = 1 << 18
 KNOWN_WORDS = 400_000
 TOKENS_AT_ONCE = 500_000
 MAX_VOCABULARY_BYTES = 32 << 20
+PLACES = 1 << 32  # more than a word has bytes
 
 ENCODE = f"""
-WITH RECURSIVE words AS (
-  SELECT word, toks, 0 AS step FROM fresh
+WITH RECURSIVE words(word, toks) USING KEY (word) AS (
+  SELECT word, toks FROM fresh
   UNION ALL
-  SELECT words.word, words.toks[:spot - 1] || [best_rank] || words.toks[spot + 2:], step + 1
+  SELECT words.word, words.toks[:spot - 1] || [best_rank] || words.toks[spot + 2:]
   FROM words JOIN (
-    SELECT word, (min(code) // {2 * LONG})::INT AS best_rank, min(code) % {2 * LONG} AS spot
+    SELECT word, (min(code) // {PLACES})::INT AS best_rank, min(code) % {PLACES} AS spot
     FROM (
-      SELECT p.word, m.rank * {2 * LONG} + p.pos AS code
+      SELECT p.word, m.rank * {PLACES} + p.pos AS code
       FROM (SELECT word, unnest(toks[:-2]) AS tok, unnest(toks[2:]) AS nxt, unnest(range(1, len(toks))) AS pos FROM words) p
       JOIN merges m ON m.a = p.tok AND m.b = p.nxt)
     GROUP BY word) best USING (word)
 )
-SELECT word, array_to_string(arg_max(toks, step), ' ') AS ids FROM words GROUP BY word
+SELECT word, array_to_string(toks, ' ') AS ids FROM words
 """
 
-DECODE = """
-SELECT doc, string_agg(piece, '') AS bytes
-FROM (SELECT doc, piece FROM tokens JOIN pieces USING (id) ORDER BY doc, pos) GROUP BY doc
-"""
+DECODE = "SELECT doc, string_agg(piece, '' ORDER BY pos) AS bytes FROM tokens JOIN pieces USING (id) GROUP BY doc"
 
 
 def read_ranks(path: str) -> bytes:
@@ -85,6 +88,8 @@ class Codec:
         self._load("merges", pa.table({"a": pa.array(a, pa.int32()), "b": pa.array(b, pa.int32()), "rank": pa.array(rank, pa.int64())}))
         self._load("pieces", pa.table({"id": pa.array(self.ranks.values(), pa.int32()), "piece": [p.decode("latin-1") for p in self.ranks]}))
         self.first = np.array([self.ranks[bytes([k])] for k in range(256)], np.int32)
+        self.size = np.zeros(max(self.ranks.values()) + 1, np.int64)
+        self.size[list(self.ranks.values())] = [len(p) for p in self.ranks]
         self.words: dict[str, str] = {}
 
     def _load(self, name: str, rows: pa.Table) -> None:
@@ -92,26 +97,80 @@ class Codec:
         self.db.execute(f"CREATE TABLE {name} AS SELECT * FROM loading")
         self.db.unregister("loading")
 
+    def contracted(self, raws: list[bytes]):
+        """The ids, in decimal, of stretches of bytes, each by itself, in order."""
+        lo = 0
+        while lo < len(raws):
+            hi, size = lo, 0
+            while hi < len(raws) and (hi == lo or size + len(raws[hi]) <= BYTES_AT_ONCE):
+                size += len(raws[hi])
+                hi += 1
+            part = raws[lo:hi]
+            ends = np.cumsum([0] + [len(r) for r in part]).astype(np.int32)
+            toks = self.first[np.frombuffer(b"".join(part), np.uint8)]
+            rows = pa.table({"word": pa.array(range(len(part)), pa.int32()), "toks": pa.ListArray.from_arrays(pa.array(ends), pa.array(toks))})
+            self.db.register("fresh", rows)
+            ids = [""] * len(part)
+            for k, found in self.db.execute(ENCODE).fetchall():
+                ids[k] = found
+            self.db.unregister("fresh")
+            yield from ids
+            lo = hi
+
     def learn(self, fresh: list[str]) -> None:
         """Encode words that aren't known yet."""
-        short = []
+        short, long = [], []
         for w in fresh:
             raw = w.encode()
             if raw in self.ranks:
                 self.words[w] = str(self.ranks[raw])
-            elif len(raw) > LONG:
-                self.words[w] = " ".join(map(str, contract(raw, self.ranks)))
             else:
-                short.append((w, raw))
-        for lo in range(0, len(short), NEW_WORDS):
-            part = short[lo : lo + NEW_WORDS]
-            ends = np.cumsum([0] + [len(r) for _, r in part]).astype(np.int32)
-            toks = self.first[np.frombuffer(b"".join(r for _, r in part), np.uint8)]
-            rows = pa.table({"word": pa.array(range(len(part)), pa.int32()), "toks": pa.ListArray.from_arrays(pa.array(ends), pa.array(toks))})
-            self.db.register("fresh", rows)
-            for k, ids in self.db.execute(ENCODE).fetchall():
-                self.words[part[k][0]] = ids
-            self.db.unregister("fresh")
+                (long if len(raw) > WINDOW else short).append((w, raw))
+        for (w, _), ids in zip(short, self.contracted([r for _, r in short]), strict=True):
+            self.words[w] = ids
+        for w, raw in long:
+            self.words[w] = " ".join(map(str, self.spliced(raw)))
+
+    def spliced(self, raw: bytes) -> array:
+        """The tokens of a long word, from those of its windows."""
+        starts = range(0, len(raw) - OVERLAP, WINDOW - OVERLAP)
+        distinct = list({raw[k : k + WINDOW] for k in starts})
+        known = {r: np.fromstring(ids, np.int32, sep=" ") for r, ids in zip(distinct, self.contracted(distinct), strict=True)}
+        ids, ends = array("i"), array("q")  # of the word's head so far: its tokens, and where they end
+        for start in starts:
+            stop, lo = min(len(raw), start + WINDOW), start
+            while True:
+                window = raw[lo:stop]
+                if window not in known:
+                    known[window] = np.fromstring(next(self.contracted([window])), np.int32, sep=" ")
+                own = known[window]
+                till = lo + np.cumsum(self.size[own])
+                at = self._shared_token(ends, own, till, lo) if lo else (0, 0)
+                if at:
+                    mine, other = at
+                    del ids[mine:], ends[mine:]
+                    ids.frombytes(own[other:].astype(np.int32).tobytes())
+                    ends.frombytes(till[other:].astype(np.int64).tobytes())
+                    break
+                # none: begin at the start of a token, farther back each time
+                back = lo if lo == start else max(0, stop - 2 * (stop - lo))
+                k = bisect_right(ends, back) - 1
+                earlier = ends[k] if k >= 0 else 0
+                lo = earlier if earlier < lo else (ends[k - 1] if k > 0 else 0)
+        return ids
+
+    @staticmethod
+    def _shared_token(ends: array, own: np.ndarray, till: np.ndarray, lo: int):
+        """(number in the head, number in the window) after the first token that both have at one place, or None."""
+        begin = lo
+        for k, end in enumerate(till.tolist()):
+            at = bisect_left(ends, end)
+            if at == len(ends):
+                return None
+            if ends[at] == end and (ends[at - 1] if at else 0) == begin:
+                return at + 1, k + 1
+            begin = end
+        return None
 
     def encode(self, texts: list[str]) -> list[str]:
         """The ids of each text, in decimal, joined by spaces."""
@@ -143,39 +202,6 @@ class Codec:
         return out
 
 
-def contract(raw: bytes, ranks: dict[bytes, int]) -> list[int]:
-    """A long word, by a heap of pairs over a linked list: always the leftmost pair of least rank."""
-    n = len(raw)
-    end = list(range(1, n + 1))  # of the token that starts at i; 0 once it is swallowed
-    prev = list(range(-1, n - 1))
-    heap: list[tuple[int, int, int]] = []
-
-    def offer(i: int) -> None:
-        j = end[i]
-        if j < n and (r := ranks.get(raw[i : end[j]])) is not None:
-            heapq.heappush(heap, (r, i, end[j]))
-
-    for i in range(n - 1):
-        offer(i)
-    while heap:
-        _, i, to = heapq.heappop(heap)
-        j = end[i]
-        if not j or j >= n or end[j] != to:
-            continue
-        end[i] = to
-        end[j] = 0
-        if to < n:
-            prev[to] = i
-        offer(i)
-        if prev[i] >= 0:
-            offer(prev[i])
-    out, i = [], 0
-    while i < n:
-        out.append(ranks[raw[i : end[i]]])
-        i = end[i]
-    return out
-
-
 def _grouped(texts: list[str], limit: int = 1 << 19):
     """Runs of texts of about `limit` characters; a longer text comes alone."""
     part, size = [], 0
