@@ -4,24 +4,24 @@ A template is any function from a list of turns (role, text) to one string. Turn
 inside it: successive prefixes of the conversation are rendered and consecutive outputs compared. If each output
 begins with the one before, a turn's span is what was added; where an output does not, the template rewrites
 history, which is reported with the first turn at which it does, and no mask is given. Within a turn, the text's place is found by rendering the
-turn once more with a probe, a character that no text holds, in its place.
+turn once more with a probe in its place: a string made for this output, which does not hold it. A text whose
+surroundings change with it, or that the template leaves out, has an empty span.
 
-All prefixes are rendered, which is quadratic in the turns. For a template that is declared prefix-stable, as the query's is, a long
-conversation is rendered in windows of `WINDOW` turns: spans found in a window are those of the whole if the windows' outputs,
-joined, equal the rendering of the whole conversation, which is checked; if not, all prefixes are rendered.
+Every prefix is rendered, whatever the number of turns, as a black box allows no less; two outputs are held at a time.
 
 `marked_turns` is the template of the query: control marks around role and text, and a reversible escape for control
 strings inside texts: a backslash after the control string's first character; backslashes are doubled.
 
 Defined cases: a null text is empty, a null role is empty; turns go by number, nulls first, then by role and text;
 equal rows are separate turns; a null conv_id is a conversation; an empty table gives an empty result; extra columns
-are ignored. Text that holds the probe is rendered with another probe.
+are ignored. Texts may hold any character and be of any length.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
+from itertools import count
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -32,8 +32,6 @@ from . import _shared
 # The marks of the query's template, and the control strings that are escaped in texts.
 START, MIDDLE, STOP = "<|turn|>", "<|text|>", "<|end|>"
 CONTROL = ("<|turn|>", "<|text|>", "<|end|>", "<s>", "</s>", "[INST]", "[/INST]", "<<SYS>>", "<</SYS>>", "<|im_start|>", "<|im_end|>", "<|endoftext|>")
-PROBES = tuple(chr(0xE000 + k) for k in range(8))
-WINDOW = 64
 
 _escaped = re.compile(r"\\|" + "|".join(map(re.escape, CONTROL)))
 _unescaped = re.compile(r"\\(\\?)")
@@ -41,6 +39,8 @@ _turn = re.compile(f"{re.escape(START)}(.*?){re.escape(MIDDLE)}(.*?){re.escape(S
 
 
 def escape(text: str) -> str:
+    if "<" not in text and "[" not in text and "\\" not in text:  # no control string starts otherwise
+        return text
     return _escaped.sub(lambda m: m[0] + "\\" if m[0] == "\\" else f"{m[0][0]}\\{m[0][1:]}", text)
 
 
@@ -60,47 +60,31 @@ class RewritesHistory(Exception):
     """Raised with the number of the first turn whose rendering changes what came before."""
 
 
-def _in_prefixes(template, turns):
-    """(start, end, text start, text end) of each turn, from the renderings of successive prefixes."""
+def probe_for(output: str) -> str:
+    """A string that the output does not hold: one of endlessly many, so there always is one."""
+    return next(p for p in map("\ue000{}\ue001".format, count()) if p not in output)
+
+
+def rendered(template, turns: list[tuple[str, str]]):
+    """(output, spans) of a conversation: (start, end, text start, text end) of each turn. RewritesHistory if they can't be told."""
     before, spans = template([]), []
     for k, (role, text) in enumerate(turns):
         now = template(turns[: k + 1])
         if not now.startswith(before):
             raise RewritesHistory(k)
-        probe = next(p for p in PROBES if p not in now)
+        probe = probe_for(now)
         tried = template([*turns[:k], (role, probe)])
-        at = tried.find(probe, len(before))
         if not tried.startswith(before):
             raise RewritesHistory(k)
-        if at < 0:  # the template leaves this text out
-            spans.append((len(before), len(now), len(now), len(now)))
-        else:
-            spans.append((len(before), len(now), at, at + len(now) - len(tried) + 1))
+        at = tried.find(probe, len(before))
+        stop = at + len(now) - len(tried) + len(probe)
+        if at < 0 or stop < at or now[len(before) : at] != tried[len(before) : at] or now[stop:] != tried[at + len(probe) :]:
+            at = stop = len(now)
+        spans.append((len(before), len(now), at, stop))
         before = now
     return before, spans
 
 
-def rendered(template, turns: list[tuple[str, str]], prefix_stable: bool = False):
-    """(output, spans) of a conversation; RewritesHistory if its spans can't be told.
-
-    prefix_stable: a promise that the template never rewrites history, which spares the rendering of long prefixes.
-    """
-    if not prefix_stable or len(turns) <= WINDOW:
-        return _in_prefixes(template, turns)
-    whole, pieces, spans, at = template(turns), [], [], 0
-    try:
-        for lo in range(0, len(turns), WINDOW):
-            piece, own = _in_prefixes(template, turns[lo : lo + WINDOW])
-            spans += [tuple(at + x for x in s) for s in own]
-            pieces.append(piece)
-            at += len(piece)
-        if "".join(pieces) == whole:
-            return whole, spans
-    except RewritesHistory:
-        pass
-    return _in_prefixes(template, turns)
-
-
 def conversations_of(rows: DataFrame) -> DataFrame:
     """(conv_id, turns) in order of the turns."""
     turn = F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
@@ -110,7 +94,7 @@ def conversations_of(rows: DataFrame) -> DataFrame:
 FORMATTED = "conv_id long, formatted string, mask array<struct<start: long, stop: long>>, rewrites_at int"
 
 
-def formatted(rows: DataFrame, template=marked_turns, learn_from: tuple[str, ...] = ("assistant",), prefix_stable: bool = False) -> DataFrame:
+def formatted(rows: DataFrame, template=marked_turns, learn_from: tuple[str, ...] = ("assistant",)) -> DataFrame:
     """Per conversation the output, the spans under the loss mask, and the turn at which the template rewrites history (else null)."""
 
     def run(batches):
@@ -119,7 +103,7 @@ def formatted(rows: DataFrame, template=marked_turns, learn_from: tuple[str, ...
             for conv, listed in zip(b.column(0).to_pylist(), b.column(1), strict=True):
                 turns = [(t["role"], t["text"]) for t in listed.as_py()]
                 try:
-                    text, spans = rendered(template, turns, prefix_stable)
+                    text, spans = rendered(template, turns)
                     mask = [{"start": s[2], "stop": s[3]} for s, (role, _) in zip(spans, turns, strict=True) if role in learn_from]
                     out.append((conv, text, mask, None))
                 except RewritesHistory as why:
@@ -159,7 +143,7 @@ def op4_chat_format(spark, sf_dir: str) -> DataFrame:
     rows = _shared.table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     said = "</s>[INST] ok [/INST]"
     more = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
-    return digests(formatted(rows.unionByName(more), prefix_stable=True))
+    return digests(formatted(rows.unionByName(more)))
 
 
 _CONTROL_SQL = "|".join(re.escape(c).replace("'", "''") for c in CONTROL)
