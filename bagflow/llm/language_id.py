@@ -4,14 +4,15 @@ A text is read as lower-cased letters; every other character is a word border. I
 three characters that hold a letter, hashed into 2**BUCKET_BITS buckets. The model is one matrix of log-probabilities,
 labels x buckets, broadcast to the executors; its size is bounded by the bucket count times `max_labels`. A batch of
 texts is scored in numpy as one long array of code points: each n-gram picks its row of the matrix, and the rows
-of a text are summed.
+of a text are summed. Long texts are read in slices that share the letters at their borders, so no n-gram is lost.
 
 Fitting reads at most about `rows_per_label` labelled rows of each language, chosen by a hash of the text and id
 (a documented bound on a classifier's sample); counts of languages cover all labelled rows.
 
 Defined cases: null text, empty text or a text without letters is `und` with score 0; a null id is scored like any
 other, is never held out and may be learned from; ties between languages go to the first by name; rows repeat as they
-are; without any labelled row every text is `und`, and `keep_known` keeps those with letters; extra columns are ignored by `predict` and kept by `keep_known`.
+are; without any labelled row every text is `und`, and `keep_known` keeps those with letters; more labels than `max_labels` (a parameter) are an
+error; extra columns, whatever their names, are ignored by `predict` and kept by `keep_known`.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ from . import _shared
 
 BUCKET_BITS = 16
 ORDERS = (1, 2, 3)
-SLICE = 1 << 19  # code points that are held as features at once
+SLICE = 1 << 19  # code points that are held as features at once; where a long text is cut bears on memory only
 
 _tables: dict = {}
 
@@ -68,33 +69,49 @@ def buckets(letters: np.ndarray) -> list[np.ndarray]:
 
 
 def _pieces(texts):
-    """(row numbers, starts, letters) of slices of the batch: rows follow each other with borders between them.
+    """(row numbers, starts, letters, beyond) of slices of the batch: rows follow each other with borders between them.
 
-    A text longer than a slice counts as several stretches of one row; a cut acts as a word border.
+    A text longer than a slice counts as several stretches of one row. Each but its last one goes on with the letters that
+    n-grams starting in it need; `beyond` has the places of these, where no n-gram is counted twice.
     """
-    rows, starts, parts, size = [], [], [], 0
+    rows, starts, parts, beyond, size = [], [], [], [], 0
+    ahead = max(ORDERS) - 1
     border = np.zeros(max(ORDERS), np.uint32)
     table = letter_table()
+
+    def told():
+        return np.array(rows), np.array(starts), np.concatenate(parts), np.array(beyond, np.int64)
+
     for i, text in enumerate(texts):
         if not text:
             continue
         whole = table[code_points(text)]
         for lo in range(0, len(whole), SLICE):
-            part = whole[lo : lo + SLICE]
+            part = whole[lo : lo + SLICE + ahead]
             rows.append(i)
             starts.append(size)
             parts += [part, border]
+            beyond += range(size + SLICE, size + len(part))
             size += len(part) + len(border)
             if size >= SLICE:
-                yield np.array(rows), np.array(starts), np.concatenate(parts)
-                rows, starts, parts, size = [], [], [], 0
+                yield told()
+                rows, starts, parts, beyond, size = [], [], [], [], 0
     if rows:
-        yield np.array(rows), np.array(starts), np.concatenate(parts)
+        yield told()
+
+
+def features(letters: np.ndarray, beyond: np.ndarray) -> list[np.ndarray]:
+    """The buckets of a slice; places beyond a cut count as none."""
+    out = buckets(letters)
+    for own in out:
+        own[beyond] = 1 << BUCKET_BITS
+    return out
 
 
 def fit(docs: DataFrame, id_col: str = "doc_id", rows_per_label: int = 2500, max_labels: int = 256) -> tuple[list[str], np.ndarray]:
     """(labels, matrix of log-probabilities [buckets + 1, labels]; the last row is zero) from docs (text, lang)."""
     labelled = docs.where("lang is not null and text is not null")
+    # languages are few; a column of more values than the parameter allows is refused, as the matrix would grow with it
     sizes = {r[0]: r[1] for r in labelled.groupBy("lang").count().orderBy("lang").limit(max_labels + 1).collect()}
     if len(sizes) > max_labels:
         raise ValueError(f"more than {max_labels} labels: not a language column, or raise max_labels")
@@ -110,9 +127,9 @@ def fit(docs: DataFrame, id_col: str = "doc_id", rows_per_label: int = 2500, max
         at = {k: i for i, k in enumerate(labels)}
         for b in batches:
             langs = b.column(0).to_pylist()
-            for rows, starts, letters in _pieces(b.column(1).to_pylist()):
+            for rows, starts, letters, beyond in _pieces(b.column(1).to_pylist()):
                 ends = np.append(starts[1:], len(letters))
-                for own in buckets(letters):
+                for own in features(letters, beyond):
                     for r, lo, hi in zip(rows.tolist(), starts.tolist(), ends.tolist(), strict=True):
                         totals[at[langs[r]]] += np.bincount(own[lo:hi], minlength=totals.shape[1])
         yield pa.RecordBatch.from_arrays(
@@ -142,9 +159,9 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], text_col: str
             n = b.num_rows
             total = np.zeros((n, len(names)))
             seen = np.zeros(n, np.int64)
-            for rows, starts, letters in _pieces(b.column(width).to_pylist()):
+            for rows, starts, letters, beyond in _pieces(b.column(width).to_pylist()):
                 np.add.at(seen, rows, np.add.reduceat((letters != 0).astype(np.int64), starts))
-                grams = buckets(letters)
+                grams = features(letters, beyond)
                 for k, col in enumerate(columns):
                     per_place = col[grams[0]]
                     for g in grams[1:]:
@@ -173,12 +190,17 @@ def op2_language_id(spark, sf_dir: str) -> DataFrame:
     return found.select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
 
 
-def keep_known(docs: DataFrame) -> DataFrame:
-    """docs without texts that have no letters; a null lang becomes the predicted one, if any row tells a language."""
-    labels, matrix = fit(docs.where(~held_out()))
-    named = bool(labels)
+def keep_known(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """docs without texts that have no letters; a null language becomes the predicted one, if any row tells a language."""
+    columns = docs.columns
+    # columns go under numbers meanwhile, so that any names will do
+    named = docs.toDF(*[f"c{i}" for i in range(len(columns))])
+    own = {c: f"c{i}" for i, c in enumerate(columns)}
+    slim = named.select(F.col(own[id_col]).alias("doc_id"), F.col(own[text_col]).alias("text"), F.col(own[lang_col]).alias("lang"))
+    labels, matrix = fit(slim.where(~held_out()))
+    known = bool(labels)
     # without labels one nameless language stands for all, so that texts with letters stay
-    model = (labels, matrix) if named else ([""], np.zeros((len(matrix), 1), np.float32))
-    found = predict(docs, model, keep=tuple(docs.columns)).where("lang_pred <> 'und'")
-    lang = F.coalesce("lang", "lang_pred") if named else F.col("lang")
-    return found.select(*[lang.alias("lang") if c == "lang" else F.col(c) for c in docs.columns])
+    model = (labels, matrix) if known else ([""], np.zeros((len(matrix), 1), np.float32))
+    found = predict(named, model, own[text_col], keep=tuple(named.columns)).where("lang_pred <> 'und'")
+    lang = F.coalesce(own[lang_col], "lang_pred") if known else F.col(own[lang_col])
+    return found.select(*[(lang if c == lang_col else F.col(own[c])).alias(c) for c in columns])
