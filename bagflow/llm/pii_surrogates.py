@@ -1,35 +1,33 @@
 r"""Replacement of personal data by keyed surrogates, in DataFrame operations only.
 
-Detected: e-mail addresses, phone numbers, IPv4 addresses, card numbers, social security numbers, bank account numbers,
-access keys, values after words such as password or token, and person names (a title or a known given name followed
-by capitalised words).
+Detected: e-mail addresses, phone numbers, IPv4 addresses, card numbers (13 to 19 digits of a payment scheme with a valid check digit: other long
+numbers stay), social security numbers, bank account numbers,
+access keys, values after words such as password or token, and person names. Names are found by context and shape: capitalised words, also
+with apostrophes, hyphens and particles, after a title, after a known given name, or after a field label such as "Name:"; and wherever a
+word of a name that was found recurs, capitalised, in the same text.
 
 Surrogates are functions of a secret key, the kind and the normal form of what was found, so one entity has one
 surrogate in the whole corpus, however it is written (coreference). They keep kind and format: digits stay digits,
 letters keep case, alphabet and the split into vowels and consonants, separators stay; card numbers keep their first
-digit and a valid check digit stays valid; mail domains move below a reserved name. Given names become given names of
-the same gender and script (a keyed rotation of the list, so different names stay different); titles stay, and
-Cyrillic surnames keep their last letter, which shows the gender.
+digit and their valid check digit; mail domains move below a reserved name. Known given names become given names of
+the same gender and script (a keyed rotation of the list, so different names stay different). Other given names, and
+Cyrillic surnames, keep their last letter, which shows the gender; titles and particles stay.
 
 Collision check: over the distinct entities of the corpus, a surrogate that two entities share, or that is itself an
 entity of the corpus, is drawn again for all but one, until none is left. Entities of attempt 0 need no lookup
-when texts are rewritten; the others, few, are kept in a table. Texts are never shuffled unless that table
-is larger than `INLINE`.
+when texts are rewritten; the others, few, are joined to the texts that hold them by the text's digest.
 
 Defined cases: a null text stays null with count 0; an empty text stays empty; repeated rows are rewritten alike;
-an empty table gives an empty result; all other columns, whatever their names, are passed on as they are.
+an empty table gives an empty result; all other columns, whatever their names, are passed on as they are, but that one called as `count_col` gives way to it.
 """
 
 from __future__ import annotations
 
-import json
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import _shared
 
-INLINE = 5000
 MAX_ROUNDS = 40
 
 # Titles, given names by script and gender, alphabets by script.
@@ -42,25 +40,30 @@ GIVEN = {
     "greek female": ("Μαρία", "Ελένη", "Κατερίνα", "Σοφία"),
     "greek male": ("Γιώργος", "Νίκος", "Δημήτρης", "Κώστας"),
 }
+PARTICLES = ("da", "de", "del", "della", "den", "der", "di", "dos", "du", "la", "le", "ten", "van", "von")
+LABELS = ("Name", "name", "Contact", "contact", "Author", "author", "Patient", "patient", "Customer", "customer", "Client", "client", "Nombre", "Kontakt", "Nom", "Имя")
 ALPHABETS = ("aeiouy", "bcdfghjklmnpqrstvwxz", "аеёиоуыэюя", "бвгджзйклмнпрстфхцчшщ", "αεηιουω", "βγδζθκλμνξπρστφχψ")
 
 _given = "|".join(n for names in GIVEN.values() for n in names)
-_names = r"(?: \p{Lu}\p{L}+)"
+_word = r"\p{Lu}(?:[\p{L}\p{M}]+(?:['’-][\p{L}\p{M}]+)*|(?:['’-][\p{L}\p{M}]+)+)"
+_names = rf"(?: (?:(?:{'|'.join(PARTICLES)}) ){{0,2}}{_word})"
 #: kind, pattern; the first that fits names the kind of a find.
 PATTERNS = (
     ("email", r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}"),
     ("ip", r"(?<![\d.])(?:(?:25[0-5]|2[0-4]\d|1?\d?\d)\.){3}(?:25[0-5]|2[0-4]\d|1?\d?\d)(?!\d|\.\d)"),
     ("phone", r"(?<![\d+])\+\d{1,3}[ .-]?(?:\(\d{1,4}\)|\d{1,4})(?:[ .-]?\d{2,4}){2,4}(?!\d)|(?<!\d)\(\d{3}\) ?\d{3}-\d{4}(?!\d)|(?<![\d-])\d{3}-\d{3}-\d{4}(?![\d-])"),
     ("ssn", r"(?<![\d-])\d{3}-\d{2}-\d{4}(?![\d-])"),
-    ("card", r"(?<!\d)(?:\d{13,19}|\d{4}(?:[ -]\d{4}){3})(?!\d)"),
+    ("card", r"(?<![A-Za-z0-9])[2-6](?:\d{12,18}|\d{3}(?:[ -]\d{4}){3})(?![A-Za-z0-9])"),
     ("key", r"(?<![A-Za-z0-9])AKIA[A-Z0-9]{16}(?![A-Za-z0-9])"),
     ("account", r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}[A-Z0-9]{11,30}(?![A-Za-z0-9])"),
     ("secret", r"(?i:password|passwd|pwd|secret|token|api[_-]?key)\s{0,3}[=:]\s{0,3}[\"']?[A-Za-z0-9+/_-]{8,}"),
-    ("name", rf"(?<![\p{{L}}])(?:(?:{'|'.join(TITLES)})\.?{_names}{{1,3}}|(?:{_given}){_names}{{1,2}})"),
+    ("name", rf"(?<![\p{{L}}])(?=\p{{Lu}})(?:(?:{'|'.join(TITLES)})\.?{_names}{{1,3}}|(?:{_given}){_names}{{1,2}}|(?<=(?:{'|'.join(LABELS)}):\s)(?!(?:{'|'.join(TITLES)})\b){_word}{_names}{{1,2}})"),
 )
+#: A capitalised word, which may be one of a name that was found elsewhere in the text.
+MENTION = rf"(?<![\p{{L}}'’-]){_word}"
 FIND = "|".join(f"(?:{p})" for _, p in PATTERNS)
 #: What a text must hold for any pattern to fit: cheap, and false for most texts.
-HINT = rf"[0-9@]|AKIA[A-Z]{{16}}|[=:]\s{{0,3}}[\"']?[A-Za-z0-9+/_-]{{8}}|(?<![\p{{L}}])(?:{'|'.join(TITLES)}|{_given})[. ]"
+HINT = rf"[0-9@]|AKIA[A-Z]{{16}}|[=:]\s{{0,3}}[\"']?[A-Za-z0-9+/_-]{{8}}|(?<![\p{{L}}])(?:{'|'.join(TITLES)}|{_given})[. ]|(?:{'|'.join(LABELS)}):\s"
 
 
 def finds(text: Column) -> Column:
@@ -69,9 +72,11 @@ def finds(text: Column) -> Column:
 
 
 def kind_of(find: Column) -> Column:
+    """The kind of a find; "number" is one that looks like a card's but isn't, and stays."""
     out = F.when(find.contains("@"), "email")
-    for kind, p in PATTERNS[1:]:
-        out = out.when(find.rlike(f"^(?:{p})$"), kind)
+    for kind, p in PATTERNS[1:-1]:
+        valid = F.when(_luhn(F.regexp_replace(find, r"\D", "")) == 0, kind).otherwise("number") if kind == "card" else F.lit(kind)
+        out = out.when(find.rlike(f"^(?:{p})$"), valid)
     return out.otherwise("name")
 
 
@@ -85,7 +90,7 @@ def normal(kind: Column, find: Column) -> Column:
         F.when(kind == "email", F.lower(find))
         .when(kind.isin("phone", "card", "ssn"), F.regexp_replace(find, r"\D", ""))
         .when(kind == "secret", F.substring(find, F.length(_secret_head(find)) + 1, F.length(find)))
-        .when(kind == "surname", F.lower(find))
+        .when(kind.isin("surname", "forename"), F.lower(find))
         .otherwise(find)
     )
 
@@ -137,19 +142,19 @@ def drawn_of(kind: Column, norm: Column, attempt: Column, seed: Column, mixed: C
     sub = F.concat_ws(".", F.slice(labels, F.lit(1), F.greatest(F.size(labels) - 2, F.lit(0))))
     sub = F.when(sub != "", F.concat(_letters(sub, F.sha2(seed, 256), F.lit(False)), F.lit("."))).otherwise("")
     octets = F.array_join(F.transform(F.sequence(F.lit(0), F.lit(3)), lambda i: (F.pmod(F.xxhash64(seed, i), F.lit(254)) + 1).cast("string")), ".")
-    body = F.concat(F.substring(norm, 1, 1), F.substring(mixed, 2, 100))
+    body = F.concat(F.substring(norm, 1, 1), F.substring(mixed, F.lit(2), F.length(mixed)))
     front = F.substring(body, F.lit(1), F.length(body) - 1)
     check = F.pmod(10 - _luhn(F.concat(front, F.lit("0"))), F.lit(10)).cast("string")
-    card = F.when(_luhn(norm) == 0, F.concat(front, check)).otherwise(body)
-    cyrillic = F.concat(F.substring(mixed, F.lit(1), F.length(mixed) - 1), F.substring(norm, -1, 1))
+    ended = F.concat(F.substring(mixed, F.lit(1), F.length(mixed) - 1), F.substring(norm, -1, 1))
     return (
         F.when(kind == "email", F.concat(F.substring_index(mixed, "@", 1), longer, F.lit("@"), sub, F.lit("example."), F.element_at(labels, -1)))
         .when(kind == "ip", octets)
-        .when(kind == "card", card)
+        .when(kind == "card", F.concat(front, check))
         .when(kind == "phone", body)
-        .when(kind == "key", F.concat(F.lit("AKIA"), F.substring(mixed, 5, 100)))
-        .when(kind == "account", F.concat(F.substring(norm, 1, 2), F.substring(mixed, 3, 100)))
-        .when(kind == "surname", F.concat(F.when(norm.rlike(r"^\p{IsCyrillic}+$"), cyrillic).otherwise(mixed), longer))
+        .when(kind == "key", F.concat(F.lit("AKIA"), F.substring(mixed, F.lit(5), F.length(mixed))))
+        .when(kind == "account", F.concat(F.substring(norm, 1, 2), F.substring(mixed, F.lit(3), F.length(mixed))))
+        .when(kind == "surname", F.when(norm.rlike(r"\p{IsCyrillic}$"), F.concat(longer, ended)).otherwise(F.concat(mixed, longer)))
+        .when(kind == "forename", F.concat(longer, ended))
         .otherwise(mixed)
     )
 
@@ -165,15 +170,20 @@ def _dressed(kind: Column, find: Column, drawn: Column) -> Column:
         )
 
     digits = F.aggregate(F.split(find, ""), F.struct(F.lit("").alias("out"), F.lit(0).alias("k")), put, lambda a: a["out"])
-    capital = F.concat(F.upper(F.substring(drawn, 1, 1)), F.substring(drawn, F.lit(2), F.length(drawn)))
     return (
         F.when(kind.isin("phone", "card", "ssn"), digits)
         .when(kind == "secret", F.concat(_secret_head(find), drawn))
-        .when(kind == "surname", F.when(find == F.upper(find), F.upper(drawn)).otherwise(capital))
+        .when(kind.isin("surname", "forename"), F.when(find == F.upper(find), F.upper(drawn)).otherwise(_cased(find, drawn)))
+        .when(kind == "email", F.concat(_cased(F.substring_index(find, "@", 1), F.substring_index(drawn, "@", 1)), F.lit("@"), F.substring_index(drawn, "@", -1)))
         .otherwise(drawn)
     )
 
 
+def _cased(find: Column, drawn: Column) -> Column:
+    """drawn with capitals where the find has them."""
+    return F.array_join(F.transform(F.split(drawn, ""), lambda c, i: F.when(F.substring(find, i + 1, F.lit(1)).rlike(r"\p{Lu}"), F.upper(c)).otherwise(c)), "")
+
+
 def _given_name(key: str, token: Column) -> Column:
     """A given name's surrogate; null for other words."""
     from hashlib import sha256
@@ -189,12 +199,23 @@ def _title(token: Column) -> Column:
     return F.regexp_replace(token, r"\.$", "").isin(*TITLES)
 
 
+KEPT = ("title", "particle", "number")
+NAMED = ("given", "forename", "surname")
+
+
 def atoms(text: Column) -> Column:
     """For each find of a text, what of it is replaced: (kind, raw) of the find itself, or of each word of a name."""
 
     def words(find):
-        kind = lambda t: F.when(_title(t), "title").when(t.isin(*[n for g in GIVEN.values() for n in g]), "given").otherwise("surname")
-        return F.transform(F.split(find, " "), lambda t: F.struct(kind(t).alias("kind"), t.alias("raw")))
+        parts = F.split(find, " ")
+        start = F.when(_title(parts[0]), 1).otherwise(0)
+        known = [n for g in GIVEN.values() for n in g]
+
+        def kind(t, i):
+            out = F.when(_title(t), "title").when(t.isin(*known), "given").when(t.isin(*PARTICLES), "particle")
+            return out.when((i == start) & (i < F.size(parts) - 1), "forename").otherwise("surname")
+
+        return F.transform(parts, lambda t, i: F.struct(kind(t, i).alias("kind"), t.alias("raw")))
 
     kinds = F.transform(finds(text), lambda f: F.struct(kind_of(f).alias("kind"), f.alias("raw")))
     return F.transform(kinds, lambda a: F.when(a["kind"] == "name", words(a["raw"])).otherwise(F.array(a)))
@@ -205,15 +226,17 @@ def _with(column: Column, name: str, make) -> Column:
     return F.transform(column, lambda find: F.transform(find, lambda a: a.withField(name, make(a))))
 
 
-def normals(docs: DataFrame, text_col: str, *keep: Column) -> DataFrame:
-    """(keep, kind, norm) of every atom that is replaced by a drawn surrogate."""
-    rows = docs.select(*keep, F.explode(F.flatten(atoms(F.col(text_col)))).alias("a")).where(~F.col("a.kind").isin("title", "given"))
-    return rows.select(*[c for c in rows.columns if c != "a"], "a.kind", normal(F.col("a.kind"), F.col("a.raw")).alias("norm"))
+def normals(docs: DataFrame, text_col: str) -> DataFrame:
+    """(sha, kind, norm) of every atom that is replaced by a drawn surrogate; sha is the digest of its text."""
+    x = F.col("x")
+    rows = docs.select(F.col(text_col).alias("text")).withColumn("x", F.flatten(atoms(F.col("text")))).where(F.size("x") > 0)
+    rows = rows.select(F.sha2("text", 256).alias("sha"), F.explode("x").alias("x")).where(~x["kind"].isin(*KEPT, "given"))
+    return rows.select("sha", x["kind"].alias("kind"), normal(x["kind"], x["raw"]).alias("norm"))
 
 
 def entities(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """Distinct (kind, norm) of the corpus, combined before the shuffle."""
-    return normals(docs, text_col).distinct()
+    return normals(docs, text_col).select("kind", "norm").distinct()
 
 
 def drawn(rows: DataFrame, key: str) -> DataFrame:
@@ -249,40 +272,50 @@ def redrawn(found: DataFrame, key: str) -> DataFrame:
 
 def replaced(docs: DataFrame, key: str, text_col: str = "text", count_col: str = "n_entities") -> DataFrame:
     """docs with surrogates in the text, and the number of finds in `count_col` (if named)."""
-    others = redrawn(entities(docs, text_col), key)
-    n = others.limit(INLINE + 1).count()
     columns = docs.columns
-    own = [F.col(c).alias(f"c{i}") for i, c in enumerate(columns)]
+    rows = docs.toDF(*[f"c{i}" for i in range(len(columns))])
     text = F.col(f"c{columns.index(text_col)}")
-    lookup = None
-    rows = docs.select(*own)
-    if 0 < n <= INLINE:
-        lookup = F.from_json(F.lit(json.dumps({f"{r[0]}:{r[1]}": r[2] for r in others.collect()})), "map<string,string>")
-    elif n:  # by the text's digest: each text with such entities gets its own map
-        found = normals(docs, text_col, F.sha2(F.col(text_col), 256).alias("sha")).distinct().join(others, ["kind", "norm"])
-        pair = F.struct(F.concat_ws(":", "kind", "norm").alias("k"), "drawn")
-        maps = found.groupBy("sha").agg(F.map_from_entries(F.collect_list(pair)).alias("own"))
-        lookup = F.col("own")
-        rows = rows.withColumn("sha", F.sha2(text, 256)).join(maps, "sha", "left")
+    held = _shared.written(normals(docs, text_col), "normals")
+    others = _shared.written(redrawn(held.select("kind", "norm").distinct(), key), "others")
 
-    first = F.lit(0)
-    x = F.col("x")
-    rows = rows.withColumn("x", atoms(text)).withColumn("n", F.size("x"))
+    first, x = F.lit(0), F.col("x")
+    rows = rows.withColumn("x", atoms(text))
     rows = rows.withColumn("x", _with(x, "norm", lambda a: normal(a["kind"], a["raw"])))
     rows = rows.withColumn("x", _with(x, "seed", lambda a: seed_of(key, a["kind"], a["norm"], first)))
     rows = rows.withColumn("x", _with(x, "mixed", lambda a: mixed_of(a["norm"], a["seed"])))
     rows = rows.withColumn("x", _with(x, "drawn", lambda a: drawn_of(a["kind"], a["norm"], first, a["seed"], a["mixed"])))
-    if lookup is not None:
-        rows = rows.withColumn("x", _with(x, "drawn", lambda a: F.coalesce(F.try_element_at(lookup, F.concat_ws(":", a["kind"], a["norm"])), a["drawn"])))
-
-    def put(a):
-        return F.when(a["kind"] == "title", a["raw"]).when(a["kind"] == "given", _given_name(key, a["raw"])).otherwise(_dressed(a["kind"], a["raw"], a["drawn"]))
-
-    new = F.transform(x, lambda find: F.array_join(F.transform(find, put), " "))
-    filled = F.array_join(F.zip_with(F.split(text, FIND, -1), new, lambda g, s: F.concat(g, F.coalesce(s, F.lit("")))), "")
-    done = F.when(F.col("n") > 0, filled).otherwise(text)
-    out = [done.alias(c) if c == text_col else F.col(f"c{i}").alias(c) for i, c in enumerate(columns)]
-    return rows.select(*out, *([F.when(text.isNull(), 0).otherwise(F.col("n")).alias(count_col)] if count_col else []))
+    if others.take(1):  # by the text's digest: each text with such entities gets its own map, and texts are not shuffled for a short table
+        pair = F.struct(F.concat_ws(":", "kind", "norm").alias("k"), "drawn")
+        maps = held.join(others, ["kind", "norm"]).distinct().groupBy("sha").agg(F.map_from_entries(F.collect_list(pair)).alias("own"))
+        maps = _shared.written(maps, "maps")
+        rows = rows.withColumn("sha", F.when(F.size("x") > 0, F.sha2(text, 256))).join(maps, "sha", "left")
+        mine = lambda a: F.try_element_at(F.col("own"), F.concat_ws(":", a["kind"], a["norm"]))
+        rows = rows.withColumn("x", _with(x, "drawn", lambda a: F.coalesce(F.when(F.col("own").isNotNull(), mine(a)), a["drawn"])))
+
+    def put(a, raw=None):
+        raw = a["raw"] if raw is None else raw
+        return F.when(a["kind"].isin(*KEPT), raw).when(a["kind"] == "given", _given_name(key, a["raw"])).otherwise(_dressed(a["kind"], raw, a["drawn"]))
+
+    # words of the names found, which may recur by themselves
+    of_name = F.filter(F.flatten("x"), lambda a: a["kind"].isin(*NAMED) & (F.length(a["raw"]) > 2))
+    rows = rows.withColumn("names", of_name).withColumn("spoken", F.transform("names", lambda a: F.lower(a["raw"])))
+
+    def mention(word):
+        at = F.array_position("spoken", F.lower(word))
+        return F.when(at > 0, put(F.try_element_at("names", at.cast("int")), word)).otherwise(word)
+
+    def again(gap):
+        new = F.transform(F.regexp_extract_all(gap, F.lit(MENTION), F.lit(0)), mention)
+        return F.array_join(F.zip_with(F.split(gap, MENTION, -1), new, lambda g, s: F.concat(g, F.coalesce(s, F.lit("")))), "")
+
+    gaps = F.split(text, FIND, -1)
+    gaps = F.when(F.size("names") > 0, F.transform(gaps, again)).otherwise(gaps)
+    new = F.transform(x, lambda find: F.array_join(F.transform(find, lambda a: put(a)), " "))
+    filled = F.array_join(F.zip_with(gaps, new, lambda g, s: F.concat(g, F.coalesce(s, F.lit("")))), "")
+    n = F.size(F.filter(x, lambda find: find[0]["kind"] != "number"))
+    done = F.when(n > 0, filled).otherwise(text)
+    out = [(done if c == text_col else F.col(f"c{i}")).alias(c) for i, c in enumerate(columns) if c.lower() != count_col.lower()]
+    return rows.select(*out, *([F.when(text.isNull(), 0).otherwise(n).alias(count_col)] if count_col else []))
 
 
 def op1_pii_surrogates(spark, sf_dir: str) -> DataFrame:
