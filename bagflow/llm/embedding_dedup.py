@@ -1,7 +1,7 @@
 """Embedding near-dedup as an exact metric range join: pivots partition vectors, the triangle inequality replicates borders.
 
 Cosine of at least `threshold` is Euclidean distance of at most `reach` between unit vectors. Equal vectors collapse to one
-class with a count. Every class lives in the cell of its nearest pivot; it is replicated to each other cell whose
+class with a count and a number of its own. Every class lives in the cell of its nearest pivot; it is replicated to each other cell whose
 border lies within reach, by the triangle inequality and its sharper form for Euclidean space (the distance to the
 hyperplane between two pivots is (d_far^2 - d_home^2) / (2 d(pivots))). Cells join independently: within a cell the
 home vectors meet all vectors of the cell, so every link of a home vector is found there, and counted there once.
@@ -10,16 +10,16 @@ A cell hands on counts and a spanning forest, never all its links.
 Pairs are decided on the given components in double precision: dot / (norm * norm) >= threshold.
 
 A cell with more home vectors than `slice_rows` is cut into slices of them; each slice meets the whole cell, which passes
-by in batches, so that a task holds one slice and one batch. Pivots are a bounded sample (by hash), more of them the more
-vectors there are up to `MOST_PIVOTS`, and broadcast; all vectors are joined.
+by in batches, so that a task holds one slice and one batch. A vector goes straight to its slices, in one shuffle.
 
-High-dimensional vectors without clusters have borders everywhere, so they are replicated to many cells; the join stays
-exact, and its work then tends to that of comparing all pairs in blocks.
+Pivots are taken from a bounded sample (by hash), and broadcast with their distances; all vectors are joined. How many there are is chosen
+by the replication that the sample shows: high-dimensional vectors without clusters have borders everywhere, so more cells
+than one only make copies of them; the join then is that of one cell, all pairs in slices. Any number of pivots finds the same links.
 
 Defined cases: null vectors, zero vectors, and vectors with null or non-finite components link with nothing: no links,
 a component of their own, kept. Vectors of unlike length never link. Repeated rows of one vec_id count as one vector each and
 get their shared id's component; a null vec_id is counted as a neighbour but names no component (null for its own
-class if no other member has an id). An empty table gives an empty result; extra columns are ignored.
+class if no other member has an id). An empty table gives an empty result; extra columns, whatever their names, are ignored.
 """
 
 from __future__ import annotations
@@ -32,8 +32,10 @@ from pyspark.sql import functions as F
 
 from . import _shared
 
-LEAST_PIVOTS, MOST_PIVOTS = 24, 1024
+PIVOTS = (8, 24, 64, 256)
+SAMPLE = 1024
 SLACK = 1e-6
+PAIRS_A_ROW = 750  # pairs that are compared in the time that a row takes through the shuffle
 
 
 def usable(vector):
@@ -43,26 +45,48 @@ def usable(vector):
 
 
 def classes(vectors: DataFrame, id_col: str, vector_col: str) -> DataFrame:
-    """(id, n, vector) of the distinct usable vectors; id is the smallest."""
-    return vectors.where(usable(F.col(vector_col))).groupBy(F.col(vector_col).alias("vector")).agg(F.min(id_col).alias("id"), F.count("*").alias("n"))
-
-
-def pivots_of(found: DataFrame, n: int) -> list[tuple[int, np.ndarray]]:
-    """Per length of vector, n unit vectors taken by hash: a bounded sample, spread over the data."""
-    sample = found.where("n >= 1").orderBy(F.xxhash64("vector"), "vector").limit(n * 8).select("vector").collect()
+    """(key, id, n, vector) of the distinct usable vectors; id is the smallest, key a number of the class."""
+    rows = vectors.select(F.col(id_col).alias("id"), F.col(vector_col).alias("vector")).where(usable(F.col("vector")))
+    return rows.groupBy("vector").agg(F.min("id").alias("id"), F.count("*").alias("n")).withColumn("key", F.monotonically_increasing_id())
+
+
+def _borders(unit: np.ndarray, p: np.ndarray, between: np.ndarray, reach: float):
+    """(number of the home pivot, which cells hold it) of unit vectors."""
+    d = np.sqrt(np.maximum(0, 2 - 2 * unit @ p.T))
+    home = d.argmin(1)
+    at_home = d[np.arange(len(unit)), home][:, None]
+    gap = between[home]
+    with np.errstate(divide="ignore", invalid="ignore"):
+        border = np.where(gap > 0, (d**2 - at_home**2) / (2 * gap), 0)
+    near = (border <= reach + SLACK) & (d - at_home <= 2 * reach + SLACK)
+    near[np.arange(len(unit)), home] = True
+    return home, near
+
+
+def pivots_of(found: DataFrame, n: int, reach: float, slice_rows: int, counts=PIVOTS) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """Per length of vector the pivots and their distances: of a bounded sample, as many as make the least work of n vectors by its replication."""
+    sample = found.orderBy(F.xxhash64("vector"), "vector").limit(SAMPLE).select("vector").collect()
     by_length: dict[int, list] = {}
     for r in sample:
         by_length.setdefault(len(r[0]), []).append(r[0])
-    out = []
+    out = {}
     for length, rows in sorted(by_length.items()):
         m = np.array(rows, float)
         m /= np.linalg.norm(m, axis=1, keepdims=True)
         chosen = [0]  # farthest first: pivots far apart leave thinner borders
         near = np.linalg.norm(m - m[0], axis=1)
-        while len(chosen) < min(n, len(m)) and near.max() > 1e-9:
+        while len(chosen) < min(max(counts), len(m)) and near.max() > 1e-9:
             chosen.append(int(near.argmax()))
             near = np.minimum(near, np.linalg.norm(m - m[chosen[-1]], axis=1))
-        out.append((length, m[chosen]))
+        own, best = n * len(m) / len(sample), None
+        for k in sorted({1, *(min(c, len(chosen)) for c in counts)}):
+            p = m[chosen[:k]]
+            between = np.sqrt(np.maximum(0, 2 - 2 * p @ p.T))
+            copies = _borders(m, p, between, reach)[1].sum(1).mean()
+            work = own * copies * (max(1.0, own / k / slice_rows) + own / k / PAIRS_A_ROW)
+            if best is None or work < best[0]:
+                best = work, p, between
+        out[length] = best[1], best[2]
     return out
 
 
@@ -77,36 +101,53 @@ def _by_length(batch, at: int):
         yield int(n), np.flatnonzero(lengths == n)
 
 
-def assigned(found: DataFrame, pivots: list, reach: float) -> DataFrame:
-    """(cell, home, id, n, vector): each class in its own cell, and in those whose border is within reach."""
-    shipped = found.sparkSession.sparkContext.broadcast(dict(pivots))
+def assigned(found: DataFrame, pivots: dict, reach: float, slice_rows: int) -> DataFrame:
+    """(cell, slice, role, key, id, n, vector): each class in its own cell and in those whose border is within reach, in every slice there.
+
+    A class asks in one slice of its home cell (role 0); elsewhere it is there to be found (role 1).
+    """
+    shipped = found.sparkSession.sparkContext.broadcast(pivots)
+
+    def located(column, rows, length):
+        m = _matrix(column.take(pa.array(rows)))
+        p = shipped.value.get(length)
+        if p is None:  # no pivot of this length: one cell
+            return np.zeros(len(m), int), np.ones((len(m), 1), bool)
+        return _borders(m / np.linalg.norm(m, axis=1, keepdims=True), *p, reach)
+
+    def homes(batches):
+        for b in batches:
+            for length, rows in _by_length(b, 0):
+                cell, n = np.unique(length * 65536 + located(b.column(0), rows, length)[0], return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(cell, pa.int64()), pa.array(n, pa.int64())], ["cell", "n"])
+
+    # cells are as many as pivots and lengths of vectors, both few
+    sizes = found.select("vector").mapInArrow(homes, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect()
+    slices = found.sparkSession.sparkContext.broadcast({r[0]: -(-r[1] // slice_rows) for r in sizes})
 
     def run(batches):
         for b in batches:
             for length, rows in _by_length(b, 0):
-                m = _matrix(b.column(0).take(pa.array(rows)))
-                unit = m / np.linalg.norm(m, axis=1, keepdims=True)
-                p = shipped.value.get(length)
-                if p is None:  # no pivot of this length: one cell
-                    near = np.zeros((len(m), 1), bool)
-                    home = np.zeros(len(m), int)
-                else:
-                    d = np.sqrt(np.maximum(0, 2 - 2 * unit @ p.T))
-                    home = d.argmin(1)
-                    at_home = d[np.arange(len(m)), home]
-                    between = np.linalg.norm(p[:, None] - p[None], axis=2)[home]
-                    with np.errstate(divide="ignore", invalid="ignore"):
-                        border = np.where(between > 0, (d**2 - at_home[:, None] ** 2) / (2 * between), 0)
-                    near = (border <= reach + SLACK) & (d - at_home[:, None] <= 2 * reach + SLACK)
-                near[np.arange(len(m)), home] = True
+                home, near = located(b.column(0), rows, length)
                 r, c = np.nonzero(near)
-                at = pa.array(rows[r])
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(length * 65536 + c.astype(np.int64)), pa.array(home[r] == c), b.column(1).take(at), b.column(2).take(at), b.column(0).take(at)],
-                    ["cell", "home", "id", "n", "vector"],
-                )
-
-    return found.select("vector", "id", "n").mapInArrow(run, f"cell long, home boolean, id long, n long, vector {found.schema['vector'].dataType.simpleString()}")
+                cell = length * 65536 + c.astype(np.int64)
+                many = np.array([slices.value.get(int(x), 0) for x in cell], np.int64)  # a cell without home vectors asks nothing
+                r, cell, at_home = np.repeat(r, many), np.repeat(cell, many), np.repeat(home[r] == c, many)
+                part = np.arange(len(r)) - np.repeat(np.cumsum(many) - many, many)
+                key = b.column(1).to_numpy()[rows]
+                own = ((key.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(33))[r] % np.maximum(1, np.repeat(many, many)).astype(np.uint64)
+                role = np.where(at_home & (part == own.astype(np.int64)), 0, 1)
+                step = max(1, (8 << 20) // (8 * max(1, length)))  # rows of about 8 MB at a time
+                for lo in range(0, len(r), step):
+                    s = slice(lo, lo + step)
+                    at = pa.array(rows[r[s]])
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array(cell[s]), pa.array(part[s], pa.int32()), pa.array(role[s], pa.int32()), *(b.column(k).take(at) for k in (1, 2, 3, 0))],
+                        ["cell", "slice", "role", "key", "id", "n", "vector"],
+                    )
+
+    schema = f"cell long, slice int, role int, key long, id long, n long, vector {found.schema['vector'].dataType.simpleString()}"
+    return found.select("vector", "key", "id", "n").mapInArrow(run, schema)
 
 
 class _Slice:
@@ -166,14 +207,8 @@ def _told(keys=(), links=(), forest=()):
     return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["key", "links", "a", "b"])
 
 
-def joined(cells: DataFrame, threshold: float, slice_rows: int) -> DataFrame:
-    """(key, links) per home class and slice, and (a, b) of forest links, in one table with nulls for the other kind."""
-    homes = cells.where("home").groupBy("cell").agg(F.ceil(F.count("*") / slice_rows).cast("int").alias("slices"))
-    keyed = cells.join(homes, "cell").withColumn("key", F.xxhash64("vector"))
-    own = F.pmod(F.col("key"), F.col("slices")).cast("int")
-    # a home vector asks in its own slice (role 0) and is there to be found in all others, as border vectors are in all
-    roles = F.transform(F.sequence(F.lit(0), F.col("slices") - 1), lambda k: F.struct(k.alias("slice"), F.when(F.col("home") & (k == own), 0).otherwise(1).alias("role")))
-    units = keyed.select("cell", "id", "n", "key", "vector", F.explode(roles).alias("u")).select("cell", "u.slice", "u.role", "id", "n", "key", "vector")
+def joined(units: DataFrame, threshold: float) -> DataFrame:
+    """(key, links) per home class, and (a, b) of forest links, in one table with nulls for the other kind."""
 
     def run(batches):
         """Rows come by unit, askers first. Holds one slice of askers and one batch."""
@@ -216,24 +251,21 @@ def joined(cells: DataFrame, threshold: float, slice_rows: int) -> DataFrame:
     return dealt.mapInArrow(run, "key long, links long, a long, b long")
 
 
-def near_duplicates(vectors: DataFrame, threshold: float = 0.95, id_col: str = "vec_id", vector_col: str = "embedding", slice_rows: int = 4096) -> DataFrame:
+def near_duplicates(vectors: DataFrame, threshold: float = 0.95, id_col: str = "vec_id", vector_col: str = "embedding", slice_rows: int = 8192, counts=PIVOTS) -> DataFrame:
     """(id, n_links, component) per row of vectors."""
     found = _shared.written(classes(vectors, id_col, vector_col), "vectors")
     reach = float(np.sqrt(max(0.0, 2 - 2 * threshold)))
-    pivots = pivots_of(found, min(MOST_PIVOTS, max(LEAST_PIVOTS, found.count() // slice_rows)))
-    cells = _shared.written(assigned(found, pivots, reach), "cells")
-    out = _shared.written(joined(cells, threshold, slice_rows), "joined")
-    _shared.dropped(cells)
+    pivots = pivots_of(found, found.count(), reach, slice_rows, counts)
+    out = _shared.written(joined(assigned(found, pivots, reach, slice_rows), threshold), "joined")
     counted = out.where("key is not null").groupBy("key").agg(F.sum("links").alias("links"))
     named = _shared.written(_shared.components(out.select("a", "b")), "components")
     per_class = (
-        found.select("id", "n", F.xxhash64("vector").alias("key"))
-        .join(counted, "key", "left").join(named, F.col("id") == F.col("node"), "left")
-        .select("key", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("class_links"), F.coalesce("component", "id").alias("class_component"))
+        found.join(counted, "key", "left").join(named, F.col("id") == F.col("node"), "left")
+        .select(F.col("vector").alias("of"), (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("class_links"), F.coalesce("component", "id").alias("class_component"))
     )
-    own = F.when(usable(F.col(vector_col)), F.xxhash64(F.col(vector_col)))
-    rows = vectors.select(F.col(id_col).alias("id"), own.alias("key"))
-    return rows.join(per_class, "key", "left").select("id", F.coalesce("class_links", F.lit(0)).alias("n_links"), F.coalesce("class_component", "id").alias("component"))
+    vector = F.col(vector_col)
+    rows = vectors.select(F.col(id_col).alias("id"), F.when(usable(vector), vector).alias("vector"))
+    return rows.join(per_class, F.col("vector") == F.col("of"), "left").select("id", F.coalesce("class_links", F.lit(0)).alias("n_links"), F.coalesce("class_component", "id").alias("component"))
 
 
 def op5_embedding_dedup(spark, sf_dir: str) -> DataFrame:
