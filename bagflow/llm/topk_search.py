@@ -1,14 +1,15 @@
 """Exact top-k search by inner product: columnar branch-and-bound over dimension blocks.
 
-Candidates are kept in blocks of rows in vertical layout: one contiguous column per dimension. For a query, partial
-scores are accumulated a few dimensions at a time. What the dimensions still to come can add is bounded by the product
+Candidates are kept in blocks of rows in vertical layout: one contiguous column per dimension. For a batch of queries, partial
+scores are accumulated a block of dimensions at a time. What the dimensions still to come can add is bounded by the product
 of the two vectors' remaining norms (their remaining mass); a candidate whose partial score plus this bound is below
-the k-th best score known is dropped, and the surviving candidates are compacted before the next dimensions are read.
-The first threshold of a block comes from the exact scores of its candidates of largest norm.
+the k-th best score known is dropped for the query. Candidates that no query of the batch has any more are compacted away before the next
+dimensions are read, and once few pairs survive, they alone go on, as a list. A query's threshold starts from the exact scores of the block's
+candidates of largest norm, and rises with the blocks that its task has seen before.
 
-Queries meet candidates in blocks: query blocks of bounded size, candidate blocks replicated to each query block, joined by
-the number of the query block. Neither side is broadcast. Each pair of blocks hands on k rows a query, and a second
-pass keeps the best k.
+Queries meet candidates in units of a query block and a share of the candidate blocks: query blocks are sent to their units, each candidate block to one
+unit per query block, in one shuffle, and a unit's candidates pass by as a stream. Each unit hands on what may be among the k best, and a second
+pass keeps the best k. Nothing is broadcast.
 
 Scores of integer components are exact: sums stay far below 2^53, and bounds have a margin for their roundings.
 
@@ -16,7 +17,7 @@ Defined cases: a null vector, and one with null or non-finite components, takes
 length don't meet; fewer than k candidates give as many rows as there are; ties go to the smaller id; rows that
 repeat an id are separate candidates of equal rank order, but never candidates of a query with their own id; repeated
 queries of one id are one query (the vector that sorts first); a null id is neither query nor candidate; an
-empty table gives an empty result; extra columns are ignored.
+empty table gives an empty result; extra columns, whatever their names, are ignored.
 """
 
 from __future__ import annotations
@@ -29,9 +30,12 @@ from pyspark.sql.window import Window
 
 from . import _shared
 
-DIMENSIONS = 8
-QUERY_ROWS = 1024
+DIMENSIONS = 16
+QUERY_ROWS = 8192
+BATCH_ROWS = 512  # queries that are scored at once
 BLOCK_ROWS = 4096
+LEAST_UNITS, UNIT_BLOCKS = 16, 16
+FEW = 1 / 16  # share of pairs below which the survivors go on as a list
 PACK = "part long, length int, ids binary, cells binary"
 
 
@@ -66,64 +70,112 @@ def _packed(rows: DataFrame, keys: list[str], size: int) -> DataFrame:
     return rows.select(*keys, "id", "vector").mapInArrow(run, PACK)
 
 
-def best_of_block(q: np.ndarray, q_ids: np.ndarray, columns: np.ndarray, ids: np.ndarray, k: int):
+def best_of_block(q: np.ndarray, q_ids: np.ndarray, columns: np.ndarray, ids: np.ndarray, k: int, known: np.ndarray | None = None, told: dict | None = None):
     """(query number, candidate number, score) of each query's k best of a block, by branch and bound.
 
-    columns: [dimension, candidate]; q: [query, dimension].
+    columns: [dimension, candidate]; q: [query, dimension]. known: a score per query that k candidates are known to reach: candidates below it may be left out.
+    told: gets the numbers of pairs, and of those whose last dimensions were read.
     """
     d, n = columns.shape
     order = np.argsort(-np.abs(q).sum(0), kind="stable") if len(q) else np.arange(d)  # dimensions of most mass first
-    c, q = columns[order], q[:, order]
+    c = columns[order]
     edges = [*range(0, d, DIMENSIONS), d]
-    tail_c = np.sqrt(np.array([(c[e:] ** 2).sum(0) for e in edges]))  # remaining norm of candidates after each edge
-    tail_q = np.sqrt(np.array([(q[:, e:] ** 2).sum(1) for e in edges]))
+    tail_c = np.sqrt(np.cumsum((c**2)[::-1], axis=0)[::-1])  # remaining norm of candidates from each dimension on
+    tail_c = np.vstack([tail_c, np.zeros((1, n))])
     largest = np.argsort(-tail_c[0], kind="stable")[: max(64, 4 * k)]
-    seeds = q @ c[:, largest]
+    whole = np.array_equal(c, np.rint(c))
     out = []
-    for i in range(len(q)):
-        other = ids[largest] != q_ids[i]
-        known = np.sort(seeds[i][other])[::-1]
-        least = known[k - 1] if len(known) >= k else -np.inf
-        alive = np.flatnonzero(ids != q_ids[i])
-        score = np.zeros(len(alive))
-        for e, (lo, hi) in enumerate(zip(edges[:-1], edges[1:], strict=True)):
-            score = score + q[i, lo:hi] @ c[lo:hi, alive]
-            bound = tail_q[e + 1, i] * tail_c[e + 1, alive] * (1 + 1e-9) + 1e-6
-            if len(alive) > k:
-                lower = score - bound
-                least = max(least, np.partition(lower, len(lower) - k)[len(lower) - k])
-            stay = score + bound >= least
-            if not stay.all():
-                alive, score = alive[stay], score[stay]
-        score = np.rint(score) if np.array_equal(c, np.rint(c)) else score
-        top = np.lexsort((ids[alive], -score))[:k]
-        out.append((np.full(len(top), i), alive[top], score[top]))
+    for at in range(0, len(q), BATCH_ROWS):
+        own = q[at : at + BATCH_ROWS, order]
+        own_ids = q_ids[at : at + BATCH_ROWS]
+        tail_q = np.hstack([np.sqrt(np.cumsum((own**2)[:, ::-1], axis=1)[:, ::-1]), np.zeros((len(own), 1))])
+        least = np.full(len(own), -np.inf) if known is None else known[at : at + BATCH_ROWS].copy()
+        if len(largest) > k:
+            seeds = np.where(ids[largest][None] == own_ids[:, None], -np.inf, own @ c[:, largest])
+            least = np.maximum(least, np.partition(seeds, len(largest) - k, axis=1)[:, len(largest) - k])
+        alive = np.arange(n)
+        score = np.where(ids[None] == own_ids[:, None], -np.inf, np.zeros((len(own), 1)))
+        pairs = None
+        for lo, hi in zip(edges[:-1], edges[1:], strict=True):
+            if pairs is None:
+                score += own[:, lo:hi] @ c[lo:hi, alive]
+                stay = score + (tail_q[:, hi, None] * tail_c[hi, alive][None] * (1 + 1e-9) + 1e-6) >= least[:, None]
+                if stay.mean() < FEW:
+                    i, j = np.nonzero(stay)
+                    pairs = i, alive[j]
+                    score = score[i, j]
+                elif not (some := stay.any(0)).all():
+                    alive, score = alive[some], score[:, some]
+            else:
+                i, j = pairs
+                score = score + np.einsum("pd,dp->p", own[i, lo:hi], c[lo:hi, j])
+                stay = score + (tail_q[i, hi] * tail_c[hi, j] * (1 + 1e-9) + 1e-6) >= least[i]
+                pairs, score = (i[stay], j[stay]), score[stay]
+            if told is not None and hi == d:
+                told["pairs"] = told.get("pairs", 0) + len(own) * n
+                told["read"] = told.get("read", 0) + score.size
+        if pairs is None:
+            i, j = np.nonzero(np.isfinite(score) & (score >= least[:, None])) if d else np.nonzero(np.isfinite(score))
+            score, j = score[i, j], alive[j]
+        else:
+            i, j = pairs
+            keep = np.isfinite(score)
+            i, j, score = i[keep], j[keep], score[keep]
+        score = np.rint(score) if whole else score
+        by = np.lexsort((ids[j], -score, i))
+        i, j, score = i[by], j[by], score[by]
+        place = np.arange(len(i)) - np.searchsorted(i, i)
+        top = place < k
+        out.append((i[top] + at, j[top], score[top]))
     return [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, int)] * 3
 
 
+def _raised(known: np.ndarray, best: np.ndarray, i: np.ndarray, score: np.ndarray) -> None:
+    """Merges a block's best scores into those of the queries; the least of a query's k is its threshold."""
+    k = best.shape[1]
+    place = np.arange(len(i)) - np.searchsorted(i, i)
+    new = np.full((len(best), k), -np.inf)
+    new[i, place] = score
+    best[:] = np.sort(np.hstack([best, new]), axis=1)[:, -k:]
+    known[:] = np.maximum(known, best[:, 0])
+
+
 def search(queries: DataFrame, candidates: DataFrame, k: int = 5) -> DataFrame:
     """(query_id, rank, id, score) of the k best candidates of each query. Both: (id long, vector array<double>)."""
-    usable = lambda df: df.where(F.col("id").isNotNull() & _usable(F.col("vector")))
+    usable = lambda df: df.select("id", "vector").where(F.col("id").isNotNull() & _usable(F.col("vector")))
     asked = usable(queries).groupBy("id").agg(F.min("vector").alias("vector"))
     asked = _shared.written(asked, "queries")
     parts = max(1, -(-asked.count() // QUERY_ROWS))
+    # a candidate block in every unit, UNIT_BLOCKS of them for large inputs, so that a query block is sent along with many
+    shares = max(-(-LEAST_UNITS // parts), -(-candidates.count() // (BLOCK_ROWS * UNIT_BLOCKS)))
+    numbers = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))
     dealt = asked.select(F.pmod(F.xxhash64("id"), F.lit(parts)).cast("long").alias("part"), "id", "vector")
-    q = _packed(dealt.repartition(parts, "part"), ["part"], 2 * QUERY_ROWS)
+    q = _packed(dealt.repartition(parts, "part"), ["part"], 2 * QUERY_ROWS).withColumn("share", numbers(shares)).withColumn("role", F.lit(0))
     c = _packed(usable(candidates).select(F.lit(0).cast("long").alias("part"), "id", "vector"), ["part"], BLOCK_ROWS)
-    c = c.drop("part").withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(parts - 1).cast("long"))))
-    met = c.join(q.select("part", "length", F.col("ids").alias("q_ids"), F.col("cells").alias("q_cells")), ["part", "length"])
+    c = c.withColumn("share", F.pmod(F.xxhash64("ids"), F.lit(shares)).cast("long")).withColumn("part", numbers(parts)).withColumn("role", F.lit(1))
+    columns = ["part", "share", "role", "length", "ids", "cells"]
+    met = q.select(*columns).union(c.select(*columns)).repartition("part", "share").sortWithinPartitions("part", "share", "role")
 
     def run(batches):
+        """Rows come by unit, its queries first. Holds a query block and one candidate block."""
+        unit, held = None, []
         for b in batches:
             for r in range(b.num_rows):
                 row = b.slice(r, 1).to_pylist()[0]
-                ids, q_ids = np.frombuffer(row["ids"], np.int64), np.frombuffer(row["q_ids"], np.int64)
-                columns = np.frombuffer(row["cells"]).reshape(row["length"], len(ids))
-                i, j, score = best_of_block(np.frombuffer(row["q_cells"]).reshape(row["length"], len(q_ids)).T.copy(), q_ids, columns, ids, k)
-                yield pa.RecordBatch.from_arrays([pa.array(q_ids[i]), pa.array(ids[j]), pa.array(score, pa.float64())], ["query_id", "id", "score"])
-
-    # dealt out by row, so that a query block's candidates spread over all tasks
-    found = met.repartition(max(8, parts * 4)).mapInArrow(run, "query_id long, id long, score double")
+                if (row["part"], row["share"]) != unit:
+                    unit, held = (row["part"], row["share"]), []
+                ids = np.frombuffer(row["ids"], np.int64)
+                cells = np.frombuffer(row["cells"]).reshape(row["length"], len(ids))
+                if row["role"] == 0:
+                    held.append((row["length"], ids, cells.T.copy(), np.full(len(ids), -np.inf), np.full((len(ids), k), -np.inf)))
+                    continue
+                for length, q_ids, own, known, best in held:
+                    if length == row["length"]:
+                        i, j, score = best_of_block(own, q_ids, cells, ids, k, known)
+                        _raised(known, best, i, score)
+                        yield pa.RecordBatch.from_arrays([pa.array(q_ids[i]), pa.array(ids[j]), pa.array(score, pa.float64())], ["query_id", "id", "score"])
+
+    found = met.mapInArrow(run, "query_id long, id long, score double")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "id", "score")
 
