@@ -11,17 +11,21 @@ first word.
 How it runs. Nothing that grows with the corpus is broadcast or collected:
 
 1. Texts become blocks: token numbers in a dictionary of the block's own, in compressed arrays. A long text is cut into
-   several blocks; each cut carries its context along.
-2. Each block asks for the counts of its distinct words and word pairs, as sorted arrays of 64-bit keys (XXH64), dealt out by
-   key; what it adds to the counts goes with the question. So a word of any frequency is asked for once per
-   block, and no key gathers more than one entry per block.
-3. Each part merges the questions and answers every block with arrays of counts in the order of its keys.
-4. Blocks meet their answers by block number. The blocks of the held-out fold come first: their events, summed into
-   cells by bucket and by the logarithms of the three estimates' ratios (quarters of a power of two), are all that
+   several blocks; each cut carries its context along. `GROUP_BLOCKS` blocks that one task makes are a group.
+2. Each group asks for the counts of its distinct words and word pairs, as sorted arrays of 64-bit keys (XXH64), dealt out by
+   ranges of the key; what it adds to the counts goes with the question. So a word of any frequency is asked for once per
+   group, and no key gathers more than one entry per group.
+3. Each part merges the questions and answers every group with arrays of counts beside their keys.
+4. Groups meet their answers by group number: the answers pass by first, then the blocks, one at a time. Groups of the held-out
+   fold come first: their events, summed into cells by bucket and by the logarithms of the three estimates' ratios (quarters of a power of two), are all that
    expectation-maximisation needs, and their number is bounded. Then all blocks are scored.
 
-Two different keys with equal 64-bit hashes would share their counts; with 10^9 distinct keys that is expected for
-0.03 pairs.
+There are as many parts as groups (`LEAST_PARTS` at least), so questions are groups squared, of fewer keys each: a group's keys fit in a task, so
+a cluster whose tasks hold more sets `GROUP_BLOCKS` higher, and the questions fall with its square. With executors of the check tool's size groups have
+about a million keys; with fifty times that, 100 TB are some 10^5 groups and questions of some hundreds of keys.
+
+Keys of words have 63 bits, those of pairs 56. Two different ones that are equal would share their counts; with 10^9 distinct pairs that is expected for
+about 7 of them.
 
 Defined cases: a null text is empty: one token, the end; a null id is learned from and scored like any other; repeated
 rows are learned from and scored each by itself (a row's number within the read table keeps them apart); without
@@ -40,6 +44,7 @@ from pyspark.sql import functions as F
 from . import _shared
 
 BLOCK_TOKENS = 700_000
+GROUP_BLOCKS = 6
 LEAST_PARTS = 64
 BUCKETS = 40
 STEPS = 4  # cells per power of two
@@ -83,8 +88,8 @@ def pair_keys(first: np.ndarray, second: np.ndarray) -> np.ndarray:
     return (x ^ (x >> np.uint64(29))) * np.uint64(0x165667B19E3779F9) & ~np.uint64(255) | np.uint64(1)
 
 
-BLOCK_SCHEMA = "block string, fold int, rows binary, ids binary, sizes binary, starts binary, words binary, toks binary"
-BLOCK_COLUMNS = ["block", "fold", "rows", "ids", "sizes", "starts", "words", "toks"]
+BLOCK_SCHEMA = "grp string, fold int, rows binary, ids binary, sizes binary, starts binary, words binary, toks binary"
+BLOCK_COLUMNS = ["grp", "fold", "rows", "ids", "sizes", "starts", "words", "toks"]
 
 
 class _Builder:
@@ -101,10 +106,10 @@ class _Builder:
         self.toks.append(np.array(got, np.int32))
         self.n += len(got)
 
-    def done(self, serial: int) -> pa.RecordBatch:
+    def done(self, group: str) -> pa.RecordBatch:
         words = b" ".join(list(self.ids)[1:])
         longs = [_packed(np.array(x, np.int64)) for x in (self.rows, self.docs, self.sizes, self.starts)]
-        values = [f"{self.rows[0]}-{serial}", self.fold, *longs, zlib.compress(words, 1), _packed(np.concatenate(self.toks))]
+        values = [group, self.fold, *longs, zlib.compress(words, 1), _packed(np.concatenate(self.toks))]
         types = [pa.string(), pa.int32(), *[pa.binary()] * 6]
         return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, types, strict=True)], BLOCK_COLUMNS)
 
@@ -113,11 +118,17 @@ NO_ID = -(2**63)
 
 
 def blocks_of(docs: DataFrame) -> DataFrame:
-    """docs (row, id, fold, text) as blocks, each of one fold. row tells the rows of docs apart."""
+    """docs (row, id, fold, text) as blocks, each of one fold. row tells the rows of docs apart; its high bits tell their partitions apart."""
 
     def run(batches):
         filling: dict[int, _Builder] = {}
-        serial = 0
+        made = {True: 0, False: 0}
+
+        def done(fold: int) -> pa.RecordBatch:
+            block, held = filling.pop(fold), fold == HELD  # groups are of the held-out fold or not at all
+            serial, made[held] = made[held], made[held] + 1
+            return block.done(f"{block.rows[0] >> 33}{'h' if held else 't'}{serial // GROUP_BLOCKS}")
+
         for b in batches:
             for row, doc, fold, text in zip(*(b.column(k).to_pylist() for k in range(3)), b.column(3), strict=True):
                 words = (text.as_py() or "").encode("utf-8", "replace").lower().split()
@@ -129,17 +140,15 @@ def blocks_of(docs: DataFrame) -> DataFrame:
                     block.add(row, NO_ID if doc is None else doc, part, before)
                     before = part[-1]
                     if block.n >= BLOCK_TOKENS:
-                        yield filling.pop(fold).done(serial)
-                        serial += 1
-        for block in filling.values():
-            yield block.done(serial)
-            serial += 1
+                        yield done(fold)
+        for fold in list(filling):
+            yield done(fold)
 
     return docs.mapInArrow(run, BLOCK_SCHEMA)
 
 
 class _Block:
-    """An opened block with the keys it asks for, sorted."""
+    """An opened block with the keys it asks for: of its words, then of its pairs."""
 
     def __init__(self, row: dict):
         from xxhash import xxh64_intdigest
@@ -160,39 +169,58 @@ class _Block:
         self.word_n = np.bincount(tok, minlength=self.n_words)
         self.context_n = np.bincount(ctx, minlength=self.n_words)
         self.keys = np.concatenate([hashed, pair_keys(hashed[self.first], hashed[self.second])])
-        self.order = np.argsort(self.keys, kind="stable")
 
-    def parts(self, n: int):
-        """(part, positions of its keys in the order of the keys). A part is a range of keys, so their differences are small."""
-        part = (self.keys[self.order] >> np.uint64(32)) * np.uint64(n) >> np.uint64(32)
-        edges = np.searchsorted(part, np.arange(n + 1).astype(np.uint64))
-        for p in range(n):
-            if edges[p] < edges[p + 1]:
-                yield p, self.order[edges[p] : edges[p + 1]]
+    def counted(self) -> tuple[np.ndarray, np.ndarray]:
+        """Its keys, sorted, with what it adds to the counts (see `_Counts`); zeros if it isn't learned from."""
+        order = np.argsort(self.keys, kind="stable")
+        n = np.zeros((4, len(order)), np.int64)
+        if self.fold != OUT:
+            n[0] = np.concatenate([self.word_n, self.pair_n])[order]
+            n[1] = np.concatenate([self.context_n, np.zeros(len(self.pairs), np.int64)])[order]
+        if self.fold == TRAIN:
+            n[2:] = n[:2]
+        return self.keys[order], n
 
 
-def _opened(batches):
+def _rows(batches):
     for b in batches:
         for k in range(b.num_rows):
-            row = b.slice(k, 1).to_pylist()[0]
-            yield row, _Block(row)
+            yield b.slice(k, 1).to_pylist()[0]
+
+
+def _ranges(keys: np.ndarray, n: int):
+    """(part, slice of the sorted keys) of each part that has any. A part is a range of keys, so their differences are small."""
+    part = (keys >> np.uint64(32)) * np.uint64(n) >> np.uint64(32)
+    starts = np.flatnonzero(np.diff(part, prepend=part[:1] + np.uint64(1)) != 0).tolist()
+    for lo, hi in zip(starts, [*starts[1:], len(keys)], strict=True):
+        yield int(part[lo]), slice(lo, hi)
 
 
 def questions(blocks: DataFrame, parts: int) -> DataFrame:
-    """(part, block, keys, counts, fold): what each block asks of each part, and what it adds to the counts."""
-    types = [pa.int32(), pa.string(), pa.binary(), pa.binary(), pa.int32()]
-    names = ["part", "block", "keys", "counts", "fold"]
+    """(part, grp, held, keys, counts): what each group asks of each part, and what it adds to the counts."""
+    types = [pa.int32(), pa.string(), pa.bool_(), pa.binary(), pa.binary()]
+    names = ["part", "grp", "held", "keys", "counts"]
+
+    def told(group: str, held: bool, counts: _Counts):
+        counts.settle()
+        out = []
+        for p, own in _ranges(counts.keys, parts):
+            keys, n = counts.keys[own], counts.n[:, own]
+            out.append((p, group, held, _sorted_packed(keys), _small(np.concatenate([n[0], n[1, _is_word(keys)]]))))
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names)
 
     def run(batches):
-        for row, block in _opened(batches):
-            counts = np.concatenate([block.word_n, block.pair_n])
-            out = []
-            for p, at in block.parts(parts):
-                own = np.concatenate([counts[at], block.context_n[at[at < block.n_words]]]) if block.fold != OUT else counts[:0]
-                out.append((p, row["block"], _sorted_packed(block.keys[at]), _small(own), block.fold))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names)
+        group, held, counts = None, False, None
+        for row in _rows(batches):
+            if row["grp"] != group:
+                if counts:
+                    yield told(group, held, counts)
+                group, held, counts = row["grp"], row["fold"] == HELD, _Counts()
+            counts.add(*_Block(row).counted())
+        if counts:
+            yield told(group, held, counts)
 
-    return blocks.mapInArrow(run, "part int, block string, keys binary, counts binary, fold int")
+    return blocks.mapInArrow(run, "part int, grp string, held boolean, keys binary, counts binary")
 
 
 class _Counts:
@@ -227,24 +255,25 @@ def _is_word(keys: np.ndarray) -> np.ndarray:
 
 
 def _counted(row) -> tuple[np.ndarray, np.ndarray]:
+    """A question's keys, and what it adds to the counts."""
     keys = _sorted_open(row["keys"])
     flat = _small_open(row["counts"])
     n = np.zeros((4, len(keys)), np.int64)
     n[0] = flat[: len(keys)]
     n[1, _is_word(keys)] = flat[len(keys) :]
-    if row["fold"] == TRAIN:
+    if not row["held"]:
         n[2:] = n[:2]
     return keys, n
 
 
 def answers(asked: DataFrame, parts: int) -> DataFrame:
-    """Per block and part the counts of its keys, in its order; and per part one row without a block that holds its words.
+    """Per group and part the counts of its keys, beside them; and per part one row without a group that holds its words.
 
     Two passes over a part's questions: the first sums, the second answers. What a task holds is the part's distinct keys
     with their counts, and the questions' keys as they came.
     """
-    names = ["block", "fold", "part", "n", "r", "v", "vr", "total", "total_r"]
-    types = [pa.string(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), *[pa.int64()] * 4]
+    names = ["grp", "held", "part", "keys", "n", "r", "v", "vr", "total", "total_r"]
+    types = [pa.string(), pa.bool_(), pa.int32(), *[pa.binary()] * 3, *[pa.int64()] * 4]
 
     def one(*values):
         return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(values, types, strict=True)], names)
@@ -252,58 +281,77 @@ def answers(asked: DataFrame, parts: int) -> DataFrame:
     def run(batches):
         from itertools import groupby
 
-        rows = (b.slice(k, 1).to_pylist()[0] for b in batches for k in range(b.num_rows))
-        for part, own in groupby(rows, key=lambda r: r["part"]):
-            counts, held = _Counts(), []
+        for part, own in groupby(_rows(batches), key=lambda r: r["part"]):
+            counts, asking = _Counts(), []
             for r in own:
-                if r["fold"] != OUT:
-                    counts.add(*_counted(r))
-                held.append((r["block"], r["fold"], r["keys"]))
+                counts.add(*_counted(r))
+                asking.append((r["grp"], r["held"], r["keys"]))
             counts.settle()
-            for block, fold, packed in held:
+            for group, held, packed in asking:
                 keys = _sorted_open(packed)
-                n = np.zeros((4, len(keys)), np.int64)
-                if len(counts.keys):
-                    at = np.minimum(np.searchsorted(counts.keys, keys), len(counts.keys) - 1)
-                    found = counts.keys[at] == keys
-                    n[:, found] = counts.n[:, at[found]]
+                n = counts.n[:, np.searchsorted(counts.keys, keys)]
                 word = _is_word(keys)
-                yield one(block, fold, part, _small(np.concatenate([n[0], n[1, word]])), _small(np.concatenate([n[2], n[3, word]])) if fold == HELD else b"", 0, 0, 0, 0)
+                yield one(group, held, part, packed, _small(np.concatenate([n[0], n[1, word]])), _small(np.concatenate([n[2], n[3, word]])) if held else b"", 0, 0, 0, 0)
             words = counts.n[:, _is_word(counts.keys)]
-            yield one(None, -1, part, b"", b"", int((words[0] > 0).sum()), int((words[2] > 0).sum()), int(words[0].sum()), int(words[2].sum()))
+            yield one(None, None, part, b"", b"", b"", int((words[0] > 0).sum()), int((words[2] > 0).sum()), int(words[0].sum()), int(words[2].sum()))
 
     return asked.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(
-        run, "block string, fold int, part int, n binary, r binary, v long, vr long, total long, total_r long"
+        run, "grp string, held boolean, part int, keys binary, n binary, r binary, v long, vr long, total long, total_r long"
     )
 
 
-def _estimates(block: _Block, replies, parts: int):
-    """Per distinct pair of a block: c(pair), c(context), c(word)."""
-    n, context = np.zeros(len(block.keys), np.int64), np.zeros(block.n_words, np.int64)
-    by_part = {r["part"]: r["n"] for r in replies}
-    for p, at in block.parts(parts):
-        got = _small_open(by_part[p])
-        n[at] = got[: len(at)]
-        context[at[at < block.n_words]] = got[len(at) :]
-    return n[block.n_words :], context[block.first], n[block.second]
-
-
 def _met(blocks: DataFrame, replies: DataFrame, counts: str) -> DataFrame:
-    """Blocks with their answers; counts: n for those of all training documents, r for those that EM may see."""
-    own = replies.where("block is not null").groupBy("block").agg(F.collect_list(F.struct("part", F.col(counts).alias("n"))).alias("replies"))
-    return blocks.join(own, "block")
+    """Blocks behind their group's answers, in one stream per group; counts: n for those of all training documents, r for those that EM may see."""
+    own = replies.where("grp is not null").select("grp", F.lit(0).alias("role"), "part", "keys", F.col(counts).alias("n"))
+    both = own.unionByName(blocks.withColumn("role", F.lit(1)), allowMissingColumns=True)
+    return both.repartition("grp").sortWithinPartitions("grp", "role", "part")
+
+
+class _Answers:
+    """The counts of a group's keys."""
+
+    def __init__(self, replies: list):
+        self.keys = np.concatenate([k for k, _ in replies])
+        flat = [(n[: len(k)], n[len(k) :], _is_word(k)) for k, n in replies]
+        self.n = np.concatenate([n for n, _, _ in flat])
+        self.context = np.zeros(len(self.keys), np.int64)
+        self.context[np.concatenate([w for _, _, w in flat])] = np.concatenate([c for _, c, _ in flat])
+        # parts come in order of their keys; a group that was read in two pieces has asked twice
+        if len(self.keys) > 1 and (np.diff(self.keys.astype(np.uint64)) == 0).any() or (self.keys[1:] < self.keys[:-1]).any():
+            self.keys, at = np.unique(self.keys, return_index=True)
+            self.n, self.context = self.n[at], self.context[at]
+
+    def of(self, block: _Block):
+        """Per distinct pair of a block: c(pair), c(context), c(word)."""
+        at = np.searchsorted(self.keys, block.keys)
+        n, context = self.n[at], self.context[at[: block.n_words]]
+        return n[block.n_words :], context[block.first], n[block.second]
+
+
+def _answered(batches):
+    """(block, estimates) of every block, after its group's answers. Holds one group's answers and one block."""
+    group, replies, found = None, [], None
+    for row in _rows(batches):
+        if row["grp"] != group:
+            group, replies, found = row["grp"], [], None
+        if row["role"] == 0:
+            replies.append((_sorted_open(row["keys"]), _small_open(row["n"])))
+            continue
+        if found is None:
+            found, replies = _Answers(replies), []
+        block = _Block(row)
+        yield block, found.of(block)
 
 
 def _bucket(context: np.ndarray) -> np.ndarray:
     return np.minimum(BUCKETS - 1, np.where(context > 0, 1 + np.log2(np.maximum(context, 1)).astype(np.int64), 0))
 
 
-def cells(met: DataFrame, total: int, distinct: int, parts: int) -> DataFrame:
+def cells(met: DataFrame, total: int, distinct: int) -> DataFrame:
     """(bucket, bigram, unigram, n) of the held-out fold: ratios to the uniform estimate in quarters of a power of two."""
 
     def run(batches):
-        for row, block in _opened(batches):
-            pair, context, word = _estimates(block, row["replies"], parts)
+        for block, (pair, context, word) in _answered(batches):
             with np.errstate(divide="ignore", invalid="ignore"):
                 two = np.where(pair > 0, np.round(STEPS * np.log2(pair / np.maximum(context, 1) * (distinct + 1))), FLOOR).astype(np.int64)
                 one = np.where(word > 0, np.round(STEPS * np.log2(word / max(total, 1) * (distinct + 1))), FLOOR).astype(np.int64)
@@ -337,10 +385,9 @@ def learned(found: list, rounds: int = 60) -> np.ndarray:
 SCORE_SCHEMA = "row long, id long, n_tokens long, n_known long, base_score double, score double"
 
 
-def scores(met: DataFrame, total: int, distinct: int, weights: np.ndarray, parts: int) -> DataFrame:
+def scores(met: DataFrame, total: int, distinct: int, weights: np.ndarray) -> DataFrame:
     def run(batches):
-        for row, block in _opened(batches):
-            pair, context, word = _estimates(block, row["replies"], parts)
+        for block, (pair, context, word) in _answered(batches):
             w = weights[_bucket(context)]
             p = w[:, 0] * pair / np.maximum(context, 1) + w[:, 1] * word / max(total, 1) + w[:, 2] / (distinct + 1)
             base = np.log10((word + 1) / (total + distinct + 1))
@@ -362,13 +409,13 @@ def score(docs: DataFrame, fold, id_col: str = "doc_id", text_col: str = "text")
     """
     named = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("id"), fold.cast("int").alias("fold"), F.col(text_col).cast("string").alias("text"))
     blocks = _shared.written(blocks_of(named), "blocks")
-    parts = max(LEAST_PARTS, blocks.count() // 2)
+    parts = max(LEAST_PARTS, blocks.select("grp").distinct().count())
     replies = _shared.written(answers(questions(blocks, parts), parts), "answers")
-    r = replies.where("block is null").agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("v", "vr", "total", "total_r")]).first()
+    r = replies.where("grp is null").agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("v", "vr", "total", "total_r")]).first()
     distinct, distinct_r, total, total_r = r
-    held = cells(_met(blocks.where(F.col("fold") == HELD), replies.where(F.col("fold") == HELD), "r"), total_r, distinct_r, parts)
+    held = cells(_met(blocks.where(F.col("fold") == HELD), replies.where("held"), "r"), total_r, distinct_r)
     weights = learned([tuple(c) for c in held.select("bucket", "bigram", "unigram", "n").collect()])
-    pieces = scores(_met(blocks, replies, "n"), total, distinct, weights, parts)
+    pieces = scores(_met(blocks, replies, "n"), total, distinct, weights)
     whole = pieces.groupBy("row").agg(F.first("id").alias("id"), *[F.sum(c).alias(c) for c in ("n_tokens", "n_known", "base_score", "score")])
     return whole.withColumn("train_tokens", F.lit(total).cast("long"))
 
