@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 from . import _shared, set_join
 
 BITS = 64
-PIVOTS = 16
+PIVOTS = 32
 
 
 def shingle_bits(text: bytes, width: int) -> int:
