@@ -21,4 +21,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_chat_format": chat_format.OP4_SQL, "op7_topk_search": topk_search.OP7_SQL}
+    return {"op3_url_rules": url_rules.OP3_SQL, "op4_chat_format": chat_format.OP4_SQL, "op7_topk_search": topk_search.OP7_SQL}
