@@ -26,6 +26,7 @@ import base64
 import hashlib
 from array import array
 from bisect import bisect_left, bisect_right
+from itertools import filterfalse
 
 import numpy as np
 import pyarrow as pa
@@ -58,7 +59,7 @@ WITH RECURSIVE words(word, toks) USING KEY (word) AS (
 SELECT word, array_to_string(toks, ' ') AS ids FROM words
 """
 
-DECODE = "SELECT doc, string_agg(piece, '' ORDER BY pos) AS bytes FROM tokens JOIN pieces USING (id) GROUP BY doc"
+DECODE = "SELECT doc, array_to_string(list(piece ORDER BY pos), '') AS bytes FROM tokens JOIN pieces USING (id) GROUP BY doc"
 
 
 def read_ranks(path: str) -> bytes:
@@ -97,39 +98,34 @@ class Codec:
         self.db.execute(f"CREATE TABLE {name} AS SELECT * FROM loading")
         self.db.unregister("loading")
 
-    def contracted(self, raws: list[bytes]):
+    def contracted(self, raws: list[bytes]) -> list[str]:
         """The ids, in decimal, of stretches of bytes, each by itself, in order."""
+        sizes = np.fromiter(map(len, raws), np.int64, len(raws))
+        found = np.empty(len(raws), object)
         lo = 0
         while lo < len(raws):
-            hi, size = lo, 0
-            while hi < len(raws) and (hi == lo or size + len(raws[hi]) <= BYTES_AT_ONCE):
-                size += len(raws[hi])
-                hi += 1
-            part = raws[lo:hi]
-            ends = np.cumsum([0] + [len(r) for r in part]).astype(np.int32)
-            toks = self.first[np.frombuffer(b"".join(part), np.uint8)]
-            rows = pa.table({"word": pa.array(range(len(part)), pa.int32()), "toks": pa.ListArray.from_arrays(pa.array(ends), pa.array(toks))})
+            ends = np.cumsum(sizes[lo : lo + BYTES_AT_ONCE])
+            hi = lo + max(1, int(np.searchsorted(ends, BYTES_AT_ONCE, side="right")))
+            toks = self.first[np.frombuffer(b"".join(raws[lo:hi]), np.uint8)]
+            offsets = np.append(0, ends[: hi - lo]).astype(np.int32)
+            rows = pa.table({"word": pa.array(np.arange(lo, hi, dtype=np.int32)), "toks": pa.ListArray.from_arrays(pa.array(offsets), pa.array(toks))})
             self.db.register("fresh", rows)
-            ids = [""] * len(part)
-            for k, found in self.db.execute(ENCODE).fetchall():
-                ids[k] = found
+            got = self.db.execute(ENCODE).fetchnumpy()
             self.db.unregister("fresh")
-            yield from ids
+            found[np.asarray(got["word"])] = np.asarray(got["ids"], object)
             lo = hi
+        return found.tolist()
 
     def learn(self, fresh: list[str]) -> None:
         """Encode words that aren't known yet."""
-        short, long = [], []
-        for w in fresh:
-            raw = w.encode()
-            if raw in self.ranks:
-                self.words[w] = str(self.ranks[raw])
-            else:
-                (long if len(raw) > WINDOW else short).append((w, raw))
-        for (w, _), ids in zip(short, self.contracted([r for _, r in short]), strict=True):
-            self.words[w] = ids
-        for w, raw in long:
-            self.words[w] = " ".join(map(str, self.spliced(raw)))
+        raws = list(map(str.encode, fresh))
+        whole = list(map(self.ranks.get, raws))
+        short = [k for k, r in enumerate(whole) if r is None and len(raws[k]) <= WINDOW]
+        self.words.update((w, str(r)) for w, r in zip(fresh, whole, strict=True) if r is not None)
+        self.words.update(zip([fresh[k] for k in short], self.contracted([raws[k] for k in short]), strict=True))
+        for w, raw, r in zip(fresh, raws, whole, strict=True):
+            if r is None and len(raw) > WINDOW:
+                self.words[w] = " ".join(map(str, self.spliced(raw)))
 
     def spliced(self, raw: bytes) -> array:
         """The tokens of a long word, from those of its windows."""
@@ -142,7 +138,7 @@ class Codec:
             while True:
                 window = raw[lo:stop]
                 if window not in known:
-                    known[window] = np.fromstring(next(self.contracted([window])), np.int32, sep=" ")
+                    known[window] = np.fromstring(self.contracted([window])[0], np.int32, sep=" ")
                 own = known[window]
                 till = lo + np.cumsum(self.size[own])
                 at = self._shared_token(ends, own, till, lo) if lo else (0, 0)
@@ -175,13 +171,13 @@ class Codec:
     def encode(self, texts: list[str]) -> list[str]:
         """The ids of each text, in decimal, joined by spaces."""
         cut = [self.pattern.findall(t) for t in texts]
-        fresh = {w for row in cut for w in row} - self.words.keys()
+        fresh = list(filterfalse(self.words.__contains__, set().union(*cut)))
         if len(self.words) + len(fresh) > KNOWN_WORDS:  # forget all, then learn what these texts need
             self.words.clear()
-            fresh = {w for row in cut for w in row}
-        self.learn(list(fresh))
-        known = self.words
-        return [" ".join([known[w] for w in row]) for row in cut]
+            fresh = list(set().union(*cut))
+        self.learn(fresh)
+        known = self.words.__getitem__
+        return [" ".join(map(known, row)) for row in cut]
 
     def decode(self, ids: list[np.ndarray]) -> list[bytes]:
         """The bytes of each sequence of ids."""
