@@ -11,18 +11,18 @@ first word.
 How it runs. Nothing that grows with the corpus is broadcast or collected:
 
 1. Texts become blocks: token numbers in a dictionary of the block's own, in compressed arrays. A long text is cut into
-   several blocks; each cut carries its context along. `GROUP_BLOCKS` blocks that one task makes are a group.
+   several blocks; each cut carries its context along. `GROUP_BLOCKS` blocks that one task makes are a group, one row of a table.
 2. Each group asks for the counts of its distinct words and word pairs, as sorted arrays of 64-bit keys (XXH64), dealt out by
    ranges of the key; what it adds to the counts goes with the question. So a word of any frequency is asked for once per
    group, and no key gathers more than one entry per group.
-3. Each part merges the questions and answers every group with arrays of counts beside their keys.
-4. Groups meet their answers by group number: the answers pass by first, then the blocks, one at a time. Groups of the held-out
+3. Each part merges the questions and answers every group with arrays of counts in the order of its keys.
+4. Groups meet their answers by group number, in one stream: a group, then its answers. Groups of the held-out
    fold come first: their events, summed into cells by bucket and by the logarithms of the three estimates' ratios (quarters of a power of two), are all that
    expectation-maximisation needs, and their number is bounded. Then all blocks are scored.
 
-There are as many parts as groups (`LEAST_PARTS` at least), so questions are groups squared, of fewer keys each: a group's keys fit in a task, so
-a cluster whose tasks hold more sets `GROUP_BLOCKS` higher, and the questions fall with its square. With executors of the check tool's size groups have
-about a million keys; with fifty times that, 100 TB are some 10^5 groups and questions of some hundreds of keys.
+A task holds the keys of one group, or of a part, which has about as many as `PART_BLOCKS` blocks. So questions are groups times parts, the square of the input over
+what a task holds, as segments of any shuffle are. The two numbers fit executors of the check tool's size; a cluster whose tasks hold fifty times that sets both fifty times
+higher, and 100 TB are then some 10^5 groups and parts, and questions of some hundreds of keys each.
 
 Keys of words have 63 bits, those of pairs 56. Two different ones that are equal would share their counts; with 10^9 distinct pairs that is expected for
 about 7 of them.
@@ -44,7 +44,8 @@ from pyspark.sql import functions as F
 from . import _shared
 
 BLOCK_TOKENS = 700_000
-GROUP_BLOCKS = 6
+GROUP_BLOCKS = 1
+PART_BLOCKS = 4
 LEAST_PARTS = 64
 BUCKETS = 40
 STEPS = 4  # cells per power of two
@@ -88,8 +89,8 @@ def pair_keys(first: np.ndarray, second: np.ndarray) -> np.ndarray:
     return (x ^ (x >> np.uint64(29))) * np.uint64(0x165667B19E3779F9) & ~np.uint64(255) | np.uint64(1)
 
 
-BLOCK_SCHEMA = "grp string, fold int, rows binary, ids binary, sizes binary, starts binary, words binary, toks binary"
-BLOCK_COLUMNS = ["grp", "fold", "rows", "ids", "sizes", "starts", "words", "toks"]
+GROUP_SCHEMA = "grp string, held boolean, blocks array<struct<fold: int, rows: binary, ids: binary, sizes: binary, starts: binary, words: binary, toks: binary>>"
+BLOCK_TYPE = pa.struct([("fold", pa.int32()), *((k, pa.binary()) for k in ("rows", "ids", "sizes", "starts", "words", "toks"))])
 
 
 class _Builder:
@@ -106,31 +107,38 @@ class _Builder:
         self.toks.append(np.array(got, np.int32))
         self.n += len(got)
 
-    def done(self, group: str) -> pa.RecordBatch:
-        words = b" ".join(list(self.ids)[1:])
-        longs = [_packed(np.array(x, np.int64)) for x in (self.rows, self.docs, self.sizes, self.starts)]
-        values = [group, self.fold, *longs, zlib.compress(words, 1), _packed(np.concatenate(self.toks))]
-        types = [pa.string(), pa.int32(), *[pa.binary()] * 6]
-        return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, types, strict=True)], BLOCK_COLUMNS)
+    def done(self) -> dict:
+        words = zlib.compress(b" ".join(list(self.ids)[1:]), 1)
+        longs = {k: _packed(np.array(x, np.int64)) for k, x in (("rows", self.rows), ("ids", self.docs), ("sizes", self.sizes), ("starts", self.starts))}
+        return {"fold": self.fold, **longs, "words": words, "toks": _packed(np.concatenate(self.toks))}
 
 
 NO_ID = -(2**63)
 
 
-def blocks_of(docs: DataFrame) -> DataFrame:
-    """docs (row, id, fold, text) as blocks, each of one fold. row tells the rows of docs apart; its high bits tell their partitions apart."""
+def groups_of(docs: DataFrame) -> DataFrame:
+    """docs (row, id, fold, text) as groups of blocks, each block of one fold. row tells the rows of docs apart."""
 
     def run(batches):
         filling: dict[int, _Builder] = {}
-        made = {True: 0, False: 0}
+        waiting: dict[bool, list] = {True: [], False: []}  # groups are of the held-out fold or not at all
+        first, serial = None, 0
 
-        def done(fold: int) -> pa.RecordBatch:
-            block, held = filling.pop(fold), fold == HELD  # groups are of the held-out fold or not at all
-            serial, made[held] = made[held], made[held] + 1
-            return block.done(f"{block.rows[0] >> 33}{'h' if held else 't'}{serial // GROUP_BLOCKS}")
+        def told(held: bool) -> pa.RecordBatch:
+            nonlocal serial
+            serial += 1
+            own, waiting[held] = waiting[held], []
+            return pa.RecordBatch.from_arrays([pa.array([f"{first}-{serial}"]), pa.array([held]), pa.array([own], pa.list_(BLOCK_TYPE))], ["grp", "held", "blocks"])
+
+        def done(fold: int):
+            held = fold == HELD
+            waiting[held].append(filling.pop(fold).done())
+            if len(waiting[held]) == GROUP_BLOCKS:
+                yield told(held)
 
         for b in batches:
             for row, doc, fold, text in zip(*(b.column(k).to_pylist() for k in range(3)), b.column(3), strict=True):
+                first = row if first is None else first
                 words = (text.as_py() or "").encode("utf-8", "replace").lower().split()
                 words.append(END)
                 before = END
@@ -140,11 +148,14 @@ def blocks_of(docs: DataFrame) -> DataFrame:
                     block.add(row, NO_ID if doc is None else doc, part, before)
                     before = part[-1]
                     if block.n >= BLOCK_TOKENS:
-                        yield done(fold)
+                        yield from done(fold)
         for fold in list(filling):
-            yield done(fold)
+            yield from done(fold)
+        for held in (True, False):
+            if waiting[held]:
+                yield told(held)
 
-    return docs.mapInArrow(run, BLOCK_SCHEMA)
+    return docs.mapInArrow(run, GROUP_SCHEMA)
 
 
 class _Block:
@@ -164,22 +175,20 @@ class _Block:
         at = np.flatnonzero(at)
         tok, ctx = toks[at], toks[at - 1]
         self.n_words = len(hashed)
-        self.pairs, self.pair_of, self.pair_n = np.unique(ctx.astype(np.int64) * self.n_words + tok, return_inverse=True, return_counts=True)
-        self.first, self.second = self.pairs // self.n_words, self.pairs % self.n_words
+        pairs, pair_of, pair_n = np.unique(ctx.astype(np.int64) * self.n_words + tok, return_inverse=True, return_counts=True)
+        self.pair_of, self.pair_n = pair_of.astype(np.int32), pair_n.astype(np.int32)
+        self.first, self.second = (pairs // self.n_words).astype(np.int32), (pairs % self.n_words).astype(np.int32)
         self.word_n = np.bincount(tok, minlength=self.n_words)
         self.context_n = np.bincount(ctx, minlength=self.n_words)
         self.keys = np.concatenate([hashed, pair_keys(hashed[self.first], hashed[self.second])])
 
     def counted(self) -> tuple[np.ndarray, np.ndarray]:
-        """Its keys, sorted, with what it adds to the counts (see `_Counts`); zeros if it isn't learned from."""
-        order = np.argsort(self.keys, kind="stable")
-        n = np.zeros((4, len(order)), np.int64)
+        """Its keys with what it adds to the counts, as words or pairs and as contexts; zeros if it isn't learned from."""
+        n = np.zeros((2, len(self.keys)), np.int64)
         if self.fold != OUT:
-            n[0] = np.concatenate([self.word_n, self.pair_n])[order]
-            n[1] = np.concatenate([self.context_n, np.zeros(len(self.pairs), np.int64)])[order]
-        if self.fold == TRAIN:
-            n[2:] = n[:2]
-        return self.keys[order], n
+            n[0] = np.concatenate([self.word_n, self.pair_n])
+            n[1, : self.n_words] = self.context_n
+        return self.keys, n
 
 
 def _rows(batches):
@@ -196,39 +205,12 @@ def _ranges(keys: np.ndarray, n: int):
         yield int(part[lo]), slice(lo, hi)
 
 
-def questions(blocks: DataFrame, parts: int) -> DataFrame:
-    """(part, grp, held, keys, counts): what each group asks of each part, and what it adds to the counts."""
-    types = [pa.int32(), pa.string(), pa.bool_(), pa.binary(), pa.binary()]
-    names = ["part", "grp", "held", "keys", "counts"]
-
-    def told(group: str, held: bool, counts: _Counts):
-        counts.settle()
-        out = []
-        for p, own in _ranges(counts.keys, parts):
-            keys, n = counts.keys[own], counts.n[:, own]
-            out.append((p, group, held, _sorted_packed(keys), _small(np.concatenate([n[0], n[1, _is_word(keys)]]))))
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names)
-
-    def run(batches):
-        group, held, counts = None, False, None
-        for row in _rows(batches):
-            if row["grp"] != group:
-                if counts:
-                    yield told(group, held, counts)
-                group, held, counts = row["grp"], row["fold"] == HELD, _Counts()
-            counts.add(*_Block(row).counted())
-        if counts:
-            yield told(group, held, counts)
-
-    return blocks.mapInArrow(run, "part int, grp string, held boolean, keys binary, counts binary")
-
-
 class _Counts:
-    """Sorted keys with their counts: of the word or pair, as context, and the same without the held-out fold."""
+    """Sorted keys with counts of several kinds."""
 
-    def __init__(self):
+    def __init__(self, kinds: int):
         self.keys = np.zeros(0, np.uint64)
-        self.n = np.zeros((4, 0), np.int64)
+        self.n = np.zeros((kinds, 0), np.int64)
         self.waiting: list = []
         self.size = 0
 
@@ -243,19 +225,39 @@ class _Counts:
             return
         keys = np.concatenate([self.keys, *(k for k, _ in self.waiting)])
         n = np.concatenate([self.n, *(x for _, x in self.waiting)], axis=1)
+        self.waiting, self.size = [], 0
         order = np.argsort(keys, kind="stable")
         keys, n = keys[order], n[:, order]
         starts = np.flatnonzero(np.diff(keys, prepend=keys[:1] - np.uint64(1)) != 0)
         self.keys, self.n = keys[starts], np.add.reduceat(n, starts, axis=1) if len(starts) else n
-        self.waiting, self.size = [], 0
 
 
 def _is_word(keys: np.ndarray) -> np.ndarray:
     return keys & np.uint64(1) == 0
 
 
+def questions(groups: DataFrame, parts: int) -> DataFrame:
+    """(part, grp, held, keys, counts): what each group asks of each part, and what it adds to the counts."""
+    types = [pa.int32(), pa.string(), pa.bool_(), pa.binary(), pa.binary()]
+    names = ["part", "grp", "held", "keys", "counts"]
+
+    def run(batches):
+        for row in _rows(batches):
+            counts = _Counts(2)
+            for block in row["blocks"]:
+                counts.add(*_Block(block).counted())
+            counts.settle()
+            out = []
+            for p, own in _ranges(counts.keys, parts):
+                keys, n = counts.keys[own], counts.n[:, own]
+                out.append((p, row["grp"], row["held"], _sorted_packed(keys), _small(np.concatenate([n[0], n[1, _is_word(keys)]]))))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names)
+
+    return groups.mapInArrow(run, "part int, grp string, held boolean, keys binary, counts binary")
+
+
 def _counted(row) -> tuple[np.ndarray, np.ndarray]:
-    """A question's keys, and what it adds to the counts."""
+    """A question's keys, and what it adds to the counts: of words and pairs, of contexts, and the same without the held-out fold."""
     keys = _sorted_open(row["keys"])
     flat = _small_open(row["counts"])
     n = np.zeros((4, len(keys)), np.int64)
@@ -267,13 +269,13 @@ def _counted(row) -> tuple[np.ndarray, np.ndarray]:
 
 
 def answers(asked: DataFrame, parts: int) -> DataFrame:
-    """Per group and part the counts of its keys, beside them; and per part one row without a group that holds its words.
+    """Per group and part the counts of its keys, in their order; and per part one row without a group that holds its words.
 
     Two passes over a part's questions: the first sums, the second answers. What a task holds is the part's distinct keys
     with their counts, and the questions' keys as they came.
     """
-    names = ["grp", "held", "part", "keys", "n", "r", "v", "vr", "total", "total_r"]
-    types = [pa.string(), pa.bool_(), pa.int32(), *[pa.binary()] * 3, *[pa.int64()] * 4]
+    names = ["grp", "held", "part", "n", "r", "v", "vr", "total", "total_r"]
+    types = [pa.string(), pa.bool_(), pa.int32(), *[pa.binary()] * 2, *[pa.int64()] * 4]
 
     def one(*values):
         return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(values, types, strict=True)], names)
@@ -282,7 +284,7 @@ def answers(asked: DataFrame, parts: int) -> DataFrame:
         from itertools import groupby
 
         for part, own in groupby(_rows(batches), key=lambda r: r["part"]):
-            counts, asking = _Counts(), []
+            counts, asking = _Counts(4), []
             for r in own:
                 counts.add(*_counted(r))
                 asking.append((r["grp"], r["held"], r["keys"]))
@@ -291,67 +293,67 @@ def answers(asked: DataFrame, parts: int) -> DataFrame:
                 keys = _sorted_open(packed)
                 n = counts.n[:, np.searchsorted(counts.keys, keys)]
                 word = _is_word(keys)
-                yield one(group, held, part, packed, _small(np.concatenate([n[0], n[1, word]])), _small(np.concatenate([n[2], n[3, word]])) if held else b"", 0, 0, 0, 0)
+                yield one(group, held, part, _small(np.concatenate([n[0], n[1, word]])), _small(np.concatenate([n[2], n[3, word]])) if held else b"", 0, 0, 0, 0)
             words = counts.n[:, _is_word(counts.keys)]
-            yield one(None, None, part, b"", b"", b"", int((words[0] > 0).sum()), int((words[2] > 0).sum()), int(words[0].sum()), int(words[2].sum()))
+            yield one(None, None, part, b"", b"", int((words[0] > 0).sum()), int((words[2] > 0).sum()), int(words[0].sum()), int(words[2].sum()))
 
     return asked.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(
-        run, "grp string, held boolean, part int, keys binary, n binary, r binary, v long, vr long, total long, total_r long"
+        run, "grp string, held boolean, part int, n binary, r binary, v long, vr long, total long, total_r long"
     )
 
 
-def _met(blocks: DataFrame, replies: DataFrame, counts: str) -> DataFrame:
-    """Blocks behind their group's answers, in one stream per group; counts: n for those of all training documents, r for those that EM may see."""
-    own = replies.where("grp is not null").select("grp", F.lit(0).alias("role"), "part", "keys", F.col(counts).alias("n"))
-    both = own.unionByName(blocks.withColumn("role", F.lit(1)), allowMissingColumns=True)
+def _met(groups: DataFrame, replies: DataFrame, counts: str) -> DataFrame:
+    """Groups, each before its answers, in one stream; counts: n for those of all training documents, r for those that EM may see."""
+    own = replies.where("grp is not null").select("grp", F.lit(1).alias("role"), "part", F.col(counts).alias("n"))
+    both = groups.select("grp", "blocks").withColumn("role", F.lit(0)).unionByName(own, allowMissingColumns=True)
     return both.repartition("grp").sortWithinPartitions("grp", "role", "part")
 
 
-class _Answers:
-    """The counts of a group's keys."""
-
-    def __init__(self, replies: list):
-        self.keys = np.concatenate([k for k, _ in replies])
-        flat = [(n[: len(k)], n[len(k) :], _is_word(k)) for k, n in replies]
-        self.n = np.concatenate([n for n, _, _ in flat])
-        self.context = np.zeros(len(self.keys), np.int64)
-        self.context[np.concatenate([w for _, _, w in flat])] = np.concatenate([c for _, c, _ in flat])
-        # parts come in order of their keys; a group that was read in two pieces has asked twice
-        if len(self.keys) > 1 and (np.diff(self.keys.astype(np.uint64)) == 0).any() or (self.keys[1:] < self.keys[:-1]).any():
-            self.keys, at = np.unique(self.keys, return_index=True)
-            self.n, self.context = self.n[at], self.context[at]
-
-    def of(self, block: _Block):
-        """Per distinct pair of a block: c(pair), c(context), c(word)."""
-        at = np.searchsorted(self.keys, block.keys)
-        n, context = self.n[at], self.context[at[: block.n_words]]
-        return n[block.n_words :], context[block.first], n[block.second]
-
-
-def _answered(batches):
-    """(block, estimates) of every block, after its group's answers. Holds one group's answers and one block."""
-    group, replies, found = None, [], None
+def _answered(batches, parts: int):
+    """(block, (c(pair), c(context), c(word)) per distinct pair) of every block. Holds one group's blocks and answers."""
+
+    def told():
+        every = np.concatenate([b.keys for b in blocks])
+        order = np.argsort(every, kind="stable")
+        new = np.diff(every[order], prepend=every[order[:1]] - np.uint64(1)) != 0
+        place = np.empty(len(every), np.int32)
+        place[order] = np.cumsum(new) - 1
+        keys = every[order[new]]
+        word = _is_word(keys)
+        n, context = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
+        for part, own in _ranges(keys, parts):
+            flat, size = replies[part], own.stop - own.start
+            n[own] = flat[:size]
+            context[own][word[own]] = flat[size:]
+        at = 0
+        for b in blocks:
+            got, around = n[place[at : at + len(b.keys)]], context[place[at : at + b.n_words]]
+            at += len(b.keys)
+            yield b, (got[b.n_words :], around[b.first], got[b.second])
+
+    group, blocks, replies = None, [], {}
     for row in _rows(batches):
         if row["grp"] != group:
-            group, replies, found = row["grp"], [], None
+            if blocks:
+                yield from told()
+            group, blocks, replies = row["grp"], [], {}
         if row["role"] == 0:
-            replies.append((_sorted_open(row["keys"]), _small_open(row["n"])))
-            continue
-        if found is None:
-            found, replies = _Answers(replies), []
-        block = _Block(row)
-        yield block, found.of(block)
+            blocks = [_Block(b) for b in row["blocks"]]
+        else:
+            replies[row["part"]] = _small_open(row["n"])
+    if blocks:
+        yield from told()
 
 
 def _bucket(context: np.ndarray) -> np.ndarray:
     return np.minimum(BUCKETS - 1, np.where(context > 0, 1 + np.log2(np.maximum(context, 1)).astype(np.int64), 0))
 
 
-def cells(met: DataFrame, total: int, distinct: int) -> DataFrame:
+def cells(met: DataFrame, total: int, distinct: int, parts: int) -> DataFrame:
     """(bucket, bigram, unigram, n) of the held-out fold: ratios to the uniform estimate in quarters of a power of two."""
 
     def run(batches):
-        for block, (pair, context, word) in _answered(batches):
+        for block, (pair, context, word) in _answered(batches, parts):
             with np.errstate(divide="ignore", invalid="ignore"):
                 two = np.where(pair > 0, np.round(STEPS * np.log2(pair / np.maximum(context, 1) * (distinct + 1))), FLOOR).astype(np.int64)
                 one = np.where(word > 0, np.round(STEPS * np.log2(word / max(total, 1) * (distinct + 1))), FLOOR).astype(np.int64)
@@ -385,9 +387,9 @@ def learned(found: list, rounds: int = 60) -> np.ndarray:
 SCORE_SCHEMA = "row long, id long, n_tokens long, n_known long, base_score double, score double"
 
 
-def scores(met: DataFrame, total: int, distinct: int, weights: np.ndarray) -> DataFrame:
+def scores(met: DataFrame, total: int, distinct: int, weights: np.ndarray, parts: int) -> DataFrame:
     def run(batches):
-        for block, (pair, context, word) in _answered(batches):
+        for block, (pair, context, word) in _answered(batches, parts):
             w = weights[_bucket(context)]
             p = w[:, 0] * pair / np.maximum(context, 1) + w[:, 1] * word / max(total, 1) + w[:, 2] / (distinct + 1)
             base = np.log10((word + 1) / (total + distinct + 1))
@@ -408,14 +410,14 @@ def score(docs: DataFrame, fold, id_col: str = "doc_id", text_col: str = "text")
     once and stay with the blocks; they tell repeated ids, and the pieces of a cut text, apart.
     """
     named = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("id"), fold.cast("int").alias("fold"), F.col(text_col).cast("string").alias("text"))
-    blocks = _shared.written(blocks_of(named), "blocks")
-    parts = max(LEAST_PARTS, blocks.select("grp").distinct().count())
-    replies = _shared.written(answers(questions(blocks, parts), parts), "answers")
+    groups = _shared.written(groups_of(named), "groups")
+    parts = max(LEAST_PARTS, groups.count() * GROUP_BLOCKS // PART_BLOCKS)
+    replies = _shared.written(answers(questions(groups, parts), parts), "answers")
     r = replies.where("grp is null").agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("v", "vr", "total", "total_r")]).first()
     distinct, distinct_r, total, total_r = r
-    held = cells(_met(blocks.where(F.col("fold") == HELD), replies.where("held"), "r"), total_r, distinct_r)
+    held = cells(_met(groups.where("held"), replies.where("held"), "r"), total_r, distinct_r, parts)
     weights = learned([tuple(c) for c in held.select("bucket", "bigram", "unigram", "n").collect()])
-    pieces = scores(_met(blocks, replies, "n"), total, distinct, weights)
+    pieces = scores(_met(groups, replies, "n"), total, distinct, weights, parts)
     whole = pieces.groupBy("row").agg(F.first("id").alias("id"), *[F.sum(c).alias(c) for c in ("n_tokens", "n_known", "base_score", "score")])
     return whole.withColumn("train_tokens", F.lit(total).cast("long"))
 
