@@ -359,9 +359,10 @@ def plain_scores(rows, folds, weights):
     return out
 
 
-@pytest.mark.parametrize("block", [1_000_000, 300])
-def test_lm_by_brute_force(spark, sf, monkeypatch, block):
+@pytest.mark.parametrize("block,group", [(1_000_000, 1), (300, 1), (300, 5)])
+def test_lm_by_brute_force(spark, sf, monkeypatch, block, group):
     seen = {}
+    monkeypatch.setattr(lm_scoring, "GROUP_BLOCKS", group)
     learned = lm_scoring.learned
     monkeypatch.setattr(lm_scoring, "learned", lambda cells: seen.setdefault("w", learned(cells)))
     monkeypatch.setattr(lm_scoring, "BLOCK_TOKENS", block)

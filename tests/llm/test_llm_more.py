@@ -333,7 +333,7 @@ def test_bpe_long_words():
         assert codec.encode([w]) == [" ".join(map(str, enc.encode_ordinary(w)))]
     raws = [rng.randbytes(rng.randrange(257, 900)) if k % 2 else bytes(rng.choice(b"aab") for _ in range(rng.randrange(257, 900))) for k in range(60)]
     for raw in raws:  # windows against the whole, whatever the bytes
-        assert list(codec.spliced(raw)) == [int(x) for x in next(codec.contracted([raw])).split()]
+        assert list(codec.spliced(raw)) == [int(x) for x in codec.contracted([raw])[0].split()]
 
 
 def test_bpe_many_long_words_in_bounded_memory(spark):
