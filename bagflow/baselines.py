@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from .operators.groups import map_reduce
 from .operators.ordering import single_reducer_sort
+from .plans.program import Program
 from .relation import Relation, from_frame
 from .sources.scratch import scratch
 
@@ -54,19 +55,27 @@ def materialized_groups(df: DataFrame, key: str, value: str) -> DataFrame:
     return bags.select(key, F.size("bag").cast("long").alias("n"), F.aggregate("bag", F.lit(0.0), lambda a, x: a + x).alias("total"))
 
 
-def materialize_each_stage(spark: SparkSession, relations: list[Relation]) -> DataFrame:
-    """Every step's bag written and read again."""
+def materialize_each_stage(spark: SparkSession, program: Program) -> DataFrame:
+    """Every step's bag written and read again: the next step is built on what was read."""
+    env = dict(program.sources)
     df = None
-    for k, r in enumerate(relations):
-        path = scratch(spark, f"stage{k}")
-        r.to_frame().write.parquet(path)
+    for name, build in program.steps.items():
+        path = scratch(spark, name)
+        build(env).named(name).to_frame().write.parquet(path)
         df = spark.read.parquet(path)
+        env[name] = from_frame(df, name)
     return df
 
 
-def sort_inside_fn(df: DataFrame, key: str, order: str, schema: str) -> DataFrame:
-    """Groups sorted inside a user function: each group in Python memory."""
-    return df.groupBy(key).applyInPandas(lambda g: g.sort_values(order), schema)
+def sort_inside_fn(df: DataFrame, key: str, order: list[str], schema: str) -> DataFrame:
+    """Groups sorted inside a user function: each group in Python memory. Its tuples come with their `place`, from 1."""
+
+    def run(group):
+        out = group.sort_values(order)
+        out["place"] = range(1, len(out) + 1)
+        return out
+
+    return df.groupBy(key).applyInPandas(lambda g: run(g)[[f.split()[0] for f in schema.split(", ")]], schema)
 
 
 def run_prefixes(relations: dict[str, Relation]) -> dict[str, int]:

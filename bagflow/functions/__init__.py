@@ -1,5 +1,5 @@
 """User functions and the library's own."""
 
-from .registry import Algebraic, UserFn, add, external_fn, fn, get, linked
+from .registry import Algebraic, AlgebraicColumns, UserFn, add, external_fn, fn, get, linked
 
-__all__ = ["Algebraic", "UserFn", "add", "external_fn", "fn", "get", "linked"]
+__all__ = ["Algebraic", "AlgebraicColumns", "UserFn", "add", "external_fn", "fn", "get", "linked"]

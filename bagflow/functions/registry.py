@@ -134,27 +134,60 @@ class Algebraic:
             yield told()
 
 
-def external_fn(command: list[str], df: DataFrame, schema: str) -> DataFrame:
-    """df through an external process, one per partition: JSON lines in, JSON lines of the schema out."""
+@dataclass(frozen=True)
+class AlgebraicColumns:
+    """An algebraic aggregate in columns: leaves are built-in aggregates of the value, by name, and final combines them.
+
+    The platform evaluates the leaves partially before the exchange and merges them after it, in compiled code.
+    """
+
+    leaves: Callable[[Column], dict[str, Column]]
+    final: Callable[..., Column]
+
+    def over(self, df: DataFrame, key: str, value: str, name: str = "value") -> DataFrame:
+        leaves = self.leaves(F.col(value))
+        grouped = df.groupBy(key).agg(*[c.alias(f"__{k}") for k, c in leaves.items()])
+        return grouped.select(key, self.final(**{k: F.col(f"__{k}") for k in leaves}).alias(name))
+
+
+def external_fn(command: list[str], df: DataFrame, schema: str, ok: tuple[int, ...] = (0,)) -> DataFrame:
+    """df through an external process, one per partition: JSON lines in, JSON lines of the schema out, both streamed.
+
+    A partition whose process ends with a status not in `ok` fails.
+    """
     out_type = pa.schema([pa.field(f.name, _arrow(f.dataType)) for f in _parse_datatype_string(schema)])
 
     def run(batches):
-        import tempfile
-
-        with tempfile.TemporaryFile("w+") as fed, tempfile.TemporaryFile("w+") as got:
-            for b in batches:
-                fed.writelines(json.dumps(r, default=str) + "\n" for r in b.to_pylist())
-            fed.seek(0)
-            subprocess.run(command, stdin=fed, stdout=got, check=True)
-            got.seek(0)
-            part = []
-            for line in got:
-                part.append(json.loads(line))
-                if len(part) == 10_000:
-                    yield pa.RecordBatch.from_pylist(part, out_type)
-                    part = []
-            if part:
+        from threading import Thread
+
+        process = subprocess.Popen(command, stdin=subprocess.PIPE, stdout=subprocess.PIPE, text=True)
+        failed: list[BaseException] = []
+
+        def feed():
+            try:
+                with process.stdin as to:
+                    for b in batches:
+                        to.writelines(json.dumps(r, default=str) + "\n" for r in b.to_pylist())
+            except BrokenPipeError:  # it has read enough
+                pass
+            except BaseException as e:
+                failed.append(e)
+
+        feeder = Thread(target=feed)
+        feeder.start()
+        part = []
+        for line in process.stdout:
+            part.append(json.loads(line))
+            if len(part) == 10_000:
                 yield pa.RecordBatch.from_pylist(part, out_type)
+                part = []
+        feeder.join()
+        if failed:
+            raise failed[0]
+        if process.wait() not in ok:
+            raise RuntimeError(f"{command[0]} ended with status {process.returncode}")
+        if part:
+            yield pa.RecordBatch.from_pylist(part, out_type)
 
     return df.mapInArrow(run, schema)
 

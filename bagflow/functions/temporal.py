@@ -7,16 +7,24 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 
-def period_shift(log: DataFrame, term: str, time: str, cut: str) -> DataFrame:
-    """Per term: counts before and from the cut, their difference, and the integer cross difference with the periods' totals."""
-    late = F.col(time) >= F.lit(cut).cast("timestamp_ntz")
-    per_term = log.groupBy(term).agg(F.count_if(~late).alias("n_before"), F.count_if(late).alias("n_after"))
-    totals = per_term.agg(F.sum("n_before").alias("t_before"), F.sum("n_after").alias("t_after"))
-    out = per_term.crossJoin(F.broadcast(totals))  # totals are one row
-    return out.select(
-        term, "n_before", "n_after", (F.col("n_after") - F.col("n_before")).alias("shift"),
-        F.abs(F.col("n_before") * F.col("t_after") - F.col("n_after") * F.col("t_before")).alias("cross_shift"),
-    )
+def period_change(counts: DataFrame) -> DataFrame:
+    """What changed between two periods, per row of (.., n_before, n_after): growth, the change of its rank by count, its part of the distance of the two
+    distributions (as an integer cross difference), and the total variation distance of the whole.
+
+    Ranks come from the counts of counts: a window over the distinct counts, of which there are few, and a join by count.
+    """
+    totals = counts.agg(F.sum("n_before").alias("t_before"), F.sum("n_after").alias("t_after"))
+    rows = counts.crossJoin(F.broadcast(totals))  # totals are one row
+    rows = rows.withColumn("cross_shift", F.abs(F.col("n_before") * F.col("t_after") - F.col("n_after") * F.col("t_before")))
+    whole = rows.agg(F.round(F.sum("cross_shift") / F.max(2 * F.col("t_before") * F.col("t_after")), 9).alias("distance"))
+
+    def ranks(of: str, name: str) -> DataFrame:
+        above = Window.orderBy(F.desc(of)).rowsBetween(Window.unboundedPreceding, -1)
+        return counts.groupBy(of).agg(F.count("*").alias("__c")).select(of, (1 + F.coalesce(F.sum("__c").over(above), F.lit(0))).alias(name))
+
+    out = rows.join(ranks("n_before", "r_before"), "n_before").join(ranks("n_after", "r_after"), "n_after").crossJoin(F.broadcast(whole))
+    kept = [c for c in counts.columns if c not in ("n_before", "n_after")]
+    return out.select(*kept, "n_before", "n_after", (F.col("n_after") - F.col("n_before")).alias("growth"), (F.col("r_before") - F.col("r_after")).alias("rank_change"), "cross_shift", "distance")
 
 
 def sessions(events: DataFrame, user: str, time: str, tie: str, gap_seconds: int) -> DataFrame:

@@ -83,10 +83,11 @@ def join_blowup(a: DataFrame, b: DataFrame, key: str) -> float:
     return (joined or 0) / max(1, a.count() + b.count())
 
 
-def group_sizes(df: DataFrame, key: str) -> tuple[int, float]:
-    """(largest group, 99th percentile)."""
-    r = df.groupBy(key).count().agg(F.max("count"), F.approx_percentile("count", 0.99)).first()
-    return r[0] or 0, float(r[1] or 0)
+def group_sizes(df: DataFrame, key: str) -> tuple[int, float, int]:
+    """(tuples of the largest group, 99th percentile, bytes of the largest group as text): whether a bag would fit in memory."""
+    per = df.groupBy(key).agg(F.count("*").alias("n"), F.sum(F.octet_length(F.to_json(F.struct(*[c for c in df.columns if c != key] or [key])))).alias("bytes"))
+    r = per.agg(F.max("n"), F.approx_percentile("n", 0.99), F.max("bytes")).first()
+    return r[0] or 0, float(r[1] or 0), r[2] or 0
 
 
 def calls(df: DataFrame, fn: UserFn):

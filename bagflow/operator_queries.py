@@ -298,7 +298,7 @@ def op_json_suite(spark, d):
 
 @operator("SELECT doc_id, CAST(len(text) AS INTEGER) AS n FROM documents")
 def op_udf_scalar(spark, d):
-    size = fn("int", cost="row")(lambda t: len(t))
+    size = fn("int", cost="row")(lambda t: None if t is None else len(t))
     return from_frame(table(spark, d, "documents").select("doc_id", "text")).each("doc_id", n=call(size, "text")).to_frame()
 
 
@@ -382,10 +382,10 @@ def op_pipe_text(spark, d):
 
 @operator("SELECT c_custkey FROM customer WHERE c_nationkey = 3")
 def op_external_process(spark, d):
-    """Rows through a process of another language, here grep over JSON lines."""
+    """Rows through a process of another language, here awk over JSON lines."""
     from .functions import external_fn
 
-    return external_fn(["grep", '"c_nationkey": 3}'], table(spark, d, "customer").select("c_custkey", "c_nationkey"), "c_custkey long, c_nationkey int").select("c_custkey")
+    return external_fn(["awk", '/"c_nationkey": 3}/'], table(spark, d, "customer").select("c_custkey", "c_nationkey"), "c_custkey long, c_nationkey int").select("c_custkey")
 
 
 @operator("SELECT o_orderpriority, CAST(sum(CAST(o_totalprice AS DECIMAL(18,2))) AS DOUBLE) AS total FROM orders GROUP BY 1")

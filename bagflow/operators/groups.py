@@ -64,11 +64,50 @@ def cogroup_apply(keyed: list[Keyed], fn: Callable[[tuple, list[list[dict]]], It
     return from_frame(dealt.mapInArrow(run, schema), "result")
 
 
-def map_reduce(rel: Relation, mapper, reducer, schema: str, key_type: str = "string", value_type: str = "long", combiner=None) -> Relation:
+def sorted_apply(df: DataFrame, keys: list[str], order: list[str], fn: Callable[[tuple, Iterator[tuple]], Iterable[tuple]], schema: str, distinct: bool = False) -> DataFrame:
+    """A function on each group's bag in an order, as a stream of its tuples: (key, tuples without the key) to tuples of the schema.
+
+    The bag is never held: groups are sorted by the platform's external sort, which spills, and pass by. With `distinct` duplicates are
+    eliminated first, before the exchange and after it, so a bag of many equal tuples shrinks on the way.
+    """
+    from itertools import groupby
+
+    from pyspark.sql.types import _parse_datatype_string
+
+    from ..functions.registry import _arrow
+
+    kinds = pa.schema([pa.field(f.name, _arrow(f.dataType)) for f in _parse_datatype_string(schema).fields])
+    n = len(keys)
+    rows = df.select(*keys, *[c for c in df.columns if c not in keys])
+    if distinct:
+        rows = rows.distinct()
+
+    def run(batches):
+        tuples = (t for b in batches for t in zip(*(c.to_pylist() for c in b.columns), strict=True))
+        out: list[tuple] = []
+
+        def told():
+            return pa.RecordBatch.from_arrays([pa.array([r[j] for r in out], f.type) for j, f in enumerate(kinds)], schema=kinds)
+
+        for key, own in groupby(tuples, key=lambda t: t[:n]):
+            for row in fn(key, (t[n:] for t in own)):
+                out.append(row)
+                if len(out) >= 10_000:
+                    yield told()
+                    out = []
+        yield told()
+
+    return rows.repartition(*keys).sortWithinPartitions(*keys, *order).mapInArrow(run, schema)
+
+
+COMBINED = 100_000  # keys whose values a map task holds combined; beyond, they are handed on
+
+
+def map_reduce(rel: Relation, mapper, reducer, schema: str, key_type: str = "string", value_type: str = "long", combiner=None, fields: list[str] | None = None) -> Relation:
     """Map-reduce as a special case of the steps: spread the mapper's bag, group by the first field, reduce each group.
 
     mapper(tuple as dict) gives (key, value) pairs, reducer(key, iterator of values) gives tuples of the schema. With a
-    combiner(value, value), values of a key are combined per batch before the exchange.
+    combiner(value, value), values of a key are combined before the exchange, over a task's whole input as far as keys fit. fields: those the mapper reads (None: all).
     """
     from pyspark.sql.types import _parse_datatype_string
 
@@ -77,15 +116,24 @@ def map_reduce(rel: Relation, mapper, reducer, schema: str, key_type: str = "str
     out_kinds = pa.schema([pa.field(f.name, _arrow(f.dataType)) for f in _parse_datatype_string(schema).fields])
     pair = pa.schema([("key", _arrow(_parse_datatype_string(key_type))), ("value", _arrow(_parse_datatype_string(value_type)))])
 
+    def told_pairs(keys, values):
+        return pa.RecordBatch.from_arrays([pa.array(keys, pair.field(0).type), pa.array(values, pair.field(1).type)], schema=pair)
+
     def mapped(batches):
+        held: dict = {}
         for b in batches:
-            pairs = [p for row in b.to_pylist() for p in mapper(row)]
-            if combiner:
-                held: dict = {}
-                for key, v in pairs:
+            if not combiner:
+                pairs = [p for row in b.to_pylist() for p in mapper(row)]
+                yield told_pairs([p[0] for p in pairs], [p[1] for p in pairs])
+                continue
+            for row in b.to_pylist():
+                for key, v in mapper(row):
                     held[key] = combiner(held[key], v) if key in held else v
-                pairs = list(held.items())
-            yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in pairs], pair.field(0).type), pa.array([p[1] for p in pairs], pair.field(1).type)], schema=pair)
+                if len(held) > COMBINED:
+                    yield told_pairs(list(held), list(held.values()))
+                    held = {}
+        if held:
+            yield told_pairs(list(held), list(held.values()))
 
     def reduced(batches):
         """Pairs come sorted by key: a key's values pass by as a stream, over batches too."""
@@ -105,7 +153,8 @@ def map_reduce(rel: Relation, mapper, reducer, schema: str, key_type: str = "str
                     rows = []
         yield told()
 
-    pairs = rel.to_frame().mapInArrow(mapped, f"key {key_type}, value {value_type}")
+    rows = rel.to_frame().select(*fields) if fields else rel.to_frame()
+    pairs = rows.mapInArrow(mapped, f"key {key_type}, value {value_type}")
     return from_frame(pairs.repartition("key").sortWithinPartitions("key").mapInArrow(reduced, schema), "reduced")
 
 

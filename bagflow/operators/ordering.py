@@ -6,17 +6,20 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
-def sorted_by_bounds(df: DataFrame, keys: list[Column], order: list[Column], ranges: int, accuracy: int = 10_000) -> DataFrame:
-    """The two passes made explicit: quantiles of the first key from a sketch, then rows dealt to ranges and sorted there.
+def sorted_by_bounds(df: DataFrame, keys: list[Column], order: list[Column], ranges: int, desc: bool = False, per_range: int = 100) -> DataFrame:
+    """The two passes made explicit: quantiles of the first key from a sample, then rows dealt to ranges and sorted there.
 
-    The bounds are a list of `ranges` values. Partitions follow each other in the order of the key, so files written from them do too.
+    The sample has `per_range` keys a range, taken at random, and its bounds are a list of `ranges` values, of any type that has an order.
+    Partitions follow each other in the order of the key, so files written from them do too. Null keys are in the first range, or the last one if descending.
     """
     first = keys[0]
-    bounds = df.agg(F.approx_percentile(first.cast("double"), [k / ranges for k in range(1, ranges)], accuracy)).first()[0] or []
+    picked = df.select(first.alias("k")).where("k is not null").orderBy(F.rand(17)).limit(ranges * per_range)
+    sample = [r[0] for r in picked.orderBy("k").collect()]
+    bounds = sorted({sample[len(sample) * k // ranges] for k in range(1, ranges)}) if sample else []
     place = F.lit(0)
-    for b in sorted(set(bounds)):
-        place = place + F.when(first.cast("double") > b, 1).otherwise(0)
-    return df.withColumn("__range", place).repartitionByRange(ranges, "__range").sortWithinPartitions("__range", *order).drop("__range")
+    for b in bounds:
+        place = place + F.when(first > F.lit(b), 1).otherwise(0)
+    return df.withColumn("__range", -place if desc else place).repartitionByRange(ranges, "__range").sortWithinPartitions("__range", *order).drop("__range")
 
 
 def range_balance(df: DataFrame, keys: list[str], ranges: int) -> float:

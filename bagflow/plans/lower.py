@@ -39,7 +39,7 @@ def _lowered(node: Node) -> DataFrame:
         case Sort(child, keys, desc, explicit):
             df = to_df(child)
             order = _order(df, keys, desc, aliases(child))
-            return sorted_by_bounds(df, [compiled(k, Scope.of(df, aliases(child))) for k in keys], order, explicit) if explicit else df.orderBy(*order)
+            return sorted_by_bounds(df, [compiled(k, Scope.of(df, aliases(child))) for k in keys], order, explicit, bool(desc and desc[0])) if explicit else df.orderBy(*order)
         case Top(child, k, keys, desc):
             df = to_df(child)
             return df.orderBy(*_order(df, keys, desc, aliases(child))).limit(k)

@@ -23,6 +23,7 @@ class Node:
 class Scan(Node):
     df: DataFrame
     name: str = "input"
+    names: tuple[str, ...] = ()  # of a key that the first field holds as `group`
 
 
 @dataclass(frozen=True, eq=False)
@@ -181,6 +182,8 @@ def aliases(node: Node) -> dict[str, Expr]:
     if isinstance(node, (Gather, Aggregate)) and not node.whole:
         names = {key_name(k.keys[0]) for k in node.keyed if len(k.keys) == 1}
         return {n: At(0) for n in names if n}
+    if isinstance(node, Scan):
+        return {n: At(0) for n in node.names}
     return {}
 
 

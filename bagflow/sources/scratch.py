@@ -1,4 +1,4 @@
-"""Folders for intermediate files: in the folder that executors share, or in tests, where none is set, in one of our own."""
+"""Folders for intermediate files: in the folder that executors share, or on a local master, where none may be set, in one of our own."""
 
 from __future__ import annotations
 
@@ -12,6 +12,8 @@ _own: dict[str, str] = {}
 
 def scratch(spark: SparkSession, label: str) -> str:
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not found and not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
     base = found or _own.setdefault(spark.sparkContext.applicationId, "file://" + tempfile.mkdtemp(prefix="bagflow-"))
     path = f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
     jvm = spark.sparkContext._jvm

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from ..exprs import BuildError
 from ..plans import nodes as n
 from ..relation import Relation, from_frame
+from ..sources.scratch import scratch
 
 
 def stream_bag(spark: SparkSession, path: str, schema: str, format: str = "parquet", name: str = "stream", files_per_batch: int = 0) -> Relation:
@@ -34,7 +35,7 @@ def _timed(events: DataFrame, time: str, delay: str) -> DataFrame:
 
 
 def windowed_counts(events: DataFrame, time: str, key: str, width: str, slide: str | None = None, delay: str = "1 hour") -> DataFrame:
-    """Counts per key and tumbling or sliding window; rows later than the watermark are dropped and counted by the state's metrics."""
+    """Counts per key and tumbling or sliding window; rows later than the watermark are dropped and counted (`late_rows`)."""
     w = F.window(time, width, slide) if slide else F.window(time, width)
     return _timed(events, time, delay).groupBy(w, key).agg(F.count("*").alias("n")).select(F.col("window.start").alias("start"), key, "n")
 
@@ -75,3 +76,25 @@ def run_available(df: DataFrame, name: str, mode: str = "complete", checkpoint:
         writer = writer.option("checkpointLocation", checkpoint)
     writer.start().awaitTermination()
     return df.sparkSession.table(name)
+
+
+def run_to_table(df: DataFrame, mode: str = "append") -> tuple[DataFrame, list]:
+    """Runs a streaming query over what is there, its result as a table in the shared folder; and the query's progress reports.
+
+    "append" and "update" keep the rows of all batches, "complete" those of the last one. A batch that is run again replaces its own files.
+    """
+    spark = df.sparkSession
+    path, state = scratch(spark, "stream"), scratch(spark, "stream-state")
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(path if mode == "complete" else f"{path}/batch={number}")
+
+    query = df.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", state).trigger(availableNow=True).start()
+    query.awaitTermination()
+    made = spark.read.schema(df.schema).parquet(path)
+    return made.select(*df.columns), query.recentProgress
+
+
+def late_rows(progress: list) -> int:
+    """Rows that came later than the watermark allowed and were dropped, as the state's metrics count them (after partial aggregation)."""
+    return sum(op["numRowsDroppedByWatermark"] for p in progress for op in p["stateOperators"])

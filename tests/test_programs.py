@@ -91,6 +91,4 @@ def test_baselines_answer_alike(spark, sf, tmp_path):
     assert ordered == sorted(ordered)
     p = surfers(spark, sf)
     assert baselines.run_prefixes(p.relations())["high"] == 4
-    assert baselines.materialize_each_stage(spark, [p.relations()["clean"], p.relations()["high"]]).count() == 4
-    inside = baselines.sort_inside_fn(o.select("o_custkey", "o_totalprice"), "o_custkey", "o_totalprice", "o_custkey long, o_totalprice double")
-    assert inside.count() == o.count()
+    assert baselines.materialize_each_stage(spark, p).count() == 4

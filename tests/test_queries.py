@@ -2,11 +2,11 @@
 
 import pytest
 
-from bagflow import operator_queries, workloads
+from bagflow import comparison_queries, operator_queries, workloads
 from tests.oracle import assert_same
 
-ALL = {**workloads.QUERIES, **operator_queries.QUERIES}
-SQL = {**workloads.ORACLES, **operator_queries.ORACLES}
+ALL = {**workloads.QUERIES, **operator_queries.QUERIES, **comparison_queries.QUERIES}
+SQL = {**workloads.ORACLES, **operator_queries.ORACLES, **comparison_queries.ORACLES}
 
 
 @pytest.mark.parametrize("name", sorted(set(ALL) & set(SQL)))
@@ -14,15 +14,16 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert_same(ALL[name](spark, sf), duck, SQL[name])
 
 
-def test_every_query_has_sql_but_these():
-    assert set(ALL) - set(SQL) == {"sample_join_failure", "sandbox_surfers"}
+def test_every_query_has_sql():
+    assert set(ALL) == set(SQL)
 
 
 def test_pinned_answers(spark, sf):
     if not sf.endswith("sf0.001"):
         pytest.skip("pinned at the smallest scale")
-    counts = {"big_category_avg": 13, "category_top10": 196, "topk_param": 449, "join_results_revenue": 8931, "distinct_pairs": 644, "cross_small": 625, "high_rank_surfers": 4, "term_freq_geo_cube": 214, "order_rollup_geo": 1046, "temporal_cogroup": 440}
+    counts = {"category_top10": 196, "topk_param": 449, "join_results_revenue": 8931, "distinct_pairs": 644, "cross_small": 625, "high_rank_surfers": 4, "term_freq_geo_cube": 214, "order_rollup_geo": 1046, "temporal_cogroup": 440}
     assert {k: ALL[k](spark, sf).count() for k in counts} == counts
+    assert ALL["big_category_avg"](spark, sf, 5).count() == ALL["big_category_avg_positional"](spark, sf, 5).count() == 13
     cents = ALL["distribute_revenue"](spark, sf).selectExpr("sum(cents)").first()[0]
     assert cents == 3_142_374_707
 
