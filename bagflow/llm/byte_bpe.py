@@ -38,7 +38,7 @@ from . import _shared
 
 WINDOW, OVERLAP = 256, 64
 BYTES_AT_ONCE = 1 << 18
-KNOWN_WORDS = 400_000
+KNOWN_WORDS = 200_000
 TOKENS_AT_ONCE = 500_000
 MAX_VOCABULARY_BYTES = 32 << 20
 PLACES = 1 << 32  # more than a word has bytes
@@ -73,7 +73,7 @@ def read_ranks(path: str) -> bytes:
 class Codec:
     """One partition's database and memory. One thread, bounded memory, nothing on disk."""
 
-    def __init__(self, raw: bytes, pattern: str, memory_mb: int = 220):
+    def __init__(self, raw: bytes, pattern: str, memory_mb: int = 128):
         import duckdb
         import regex
 
