@@ -330,3 +330,66 @@ def test_shared_functions():
 def test_item_and_sizes():
     assert Item().name_of.name == "name_of" and Item()[1].place == 1
     assert Decimal(1) + random.Random(0).randrange(1) == 1
+
+
+def test_external_processes_stream_and_tell_their_status(spark):
+    from bagflow.functions import external_fn
+
+    df = spark.range(40).repartition(8).where("id < 3")  # most partitions are empty or hold no match
+    assert sorted(r.id for r in external_fn(["awk", '/"id": [12]}/'], df, "id long").collect()) == [1, 2]
+    assert external_fn(["grep", "nothing"], df, "id long", ok=(0, 1)).count() == 0
+    with pytest.raises(Exception, match="status 1"):
+        external_fn(["grep", "nothing"], df, "id long").count()
+
+
+def test_sorted_ranges_of_any_key_and_direction(spark):
+    rows = spark.createDataFrame([(f"n{k * 7919 % 500:04d}", k) for k in range(500)] + [(None, 900)], "s string, k int")
+    for desc in (False, True):
+        order = [F.col("s").desc() if desc else F.col("s").asc()]
+        made = sorted_by_bounds(rows, [F.col("s")], order, 5, desc)
+        got = [r.s for r in made.collect()]
+        assert got == [r.s for r in rows.orderBy(*order).collect()] and made.rdd.getNumPartitions() == 5
+    assert sorted_by_bounds(rows.limit(0), [F.col("s")], [F.col("s")], 3).count() == 0
+
+
+def test_sorted_and_distinct_bags_pass_by(spark):
+    from bagflow.operators.groups import sorted_apply
+
+    rows = spark.createDataFrame([(k % 3, -k, "x") for k in range(60)] * 2, "k int, v int, t string")
+    firsts = lambda key, ts: [(key[0], next(ts)[0], 1 + sum(1 for _ in ts))]
+    assert bag(sorted_apply(rows, ["k"], ["v"], firsts, "k int, v int, n long")) == Counter([(0, -57, 40), (1, -58, 40), (2, -59, 40)])
+    assert bag(sorted_apply(rows, ["k"], ["v"], firsts, "k int, v int, n long", distinct=True)) == Counter([(0, -57, 20), (1, -58, 20), (2, -59, 20)])
+
+
+def test_combiner_lasts_over_batches(spark, monkeypatch):
+    from bagflow.operators import groups
+
+    monkeypatch.setattr(groups, "COMBINED", 3)
+    r = from_frame(spark.range(1000).select((F.col("id") % 10).alias("k"), F.lit(1).alias("v"), F.lit("unread").alias("w")))
+    got = map_reduce(r, lambda t: [(t["k"], t["v"])], lambda k, vs: [(k, sum(vs))], "k long, n long", key_type="long", combiner=lambda a, b: a + b, fields=["k", "v"])
+    assert bag(got.to_frame()) == Counter((k, 100) for k in range(10))
+
+
+def test_columns_form_of_algebraic_functions_is_partial(spark):
+    from bagflow.functions import AlgebraicColumns
+
+    df = spark.createDataFrame([(k % 3, float(k)) for k in range(30)], "k int, v double")
+    mean = AlgebraicColumns(lambda v: {"n": F.count(v), "s": F.sum(v)}, lambda n, s: s / n)
+    assert "partial_sum" in plan_of(mean.over(df, "k", "v")) and {r.k: r.value for r in mean.over(df, "k", "v").collect()} == {0: 13.5, 1: 14.5, 2: 15.5}
+
+
+def test_text_and_binary_files(spark, tmp_path):
+    (tmp_path / "a.txt").write_text("one\ntwo\n")
+    assert {tuple(x) for x in read_bag(spark, str(tmp_path / "a.txt"), format="text").to_frame().collect()} == {("one",), ("two",)}
+    assert read_bag(spark, str(tmp_path / "a.txt"), format="binary").to_frame().count() == 1
+
+
+def test_placements_of_any_program_agree(spark, sf):
+    from bagflow.plans.stages import placed
+    from bagflow.views import table
+
+    per = from_frame(table(spark, sf, "events"), "e").bundle("user_id").each(named("user_id").alias("u"), m=bcount("e")).named("per").keep(named("m") > 1)
+    program = per.bundle("m").each(named("m").alias("m"), k=bcount("per"))
+    assert bag(placed(program, "after")) == bag(placed(program, "before")) == bag(program.to_frame())
+    with pytest.raises(ValueError):
+        placed(program, "elsewhere")
