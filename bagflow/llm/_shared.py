@@ -59,23 +59,22 @@ def fold(doc_id, modulus: int):
 def components(links: DataFrame, max_rounds: int = 64) -> DataFrame:
     """Connected components of links (a, b): one row (node, component) per linked node, component = smallest node reachable.
 
-    Alternates two steps until nothing changes: every node sends its larger neighbours to its smallest one, then every
+    Alternates two steps until only stars are left: every node sends its larger neighbours to its smallest one, then every
     node sends its smaller neighbours there. Each round keeps as many links as nodes at most after the first, is
-    written to the shared folder, and ends after about log(diameter) rounds. A hub with very many neighbours is
-    aggregated before the shuffle; the join back to its links is one that adaptive execution splits.
+    written to the shared folder, and the last comes after about log(diameter) rounds; whether stars are left is one aggregation.
+    A hub with very many neighbours is aggregated before the shuffle; the join back to its links is one that adaptive execution splits.
     """
     cur = links.where("a is not null and b is not null and a <> b").select(
         F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")
     )
     cur = written(cur.distinct(), "links")
-    state = _digest(cur)
     for _ in range(max_rounds):
-        if state[0] == 0:
+        if _only_stars(cur):
             break
         both = cur.select(F.col("hi").alias("u"), F.col("lo").alias("v")).union(cur.select(F.col("lo"), F.col("hi")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("hi"), F.col("m").alias("lo"))
-        large = large.where("hi <> lo").distinct()
+        large = large.where("hi <> lo")
         down = large.groupBy("hi").agg(F.min("lo").alias("m"))
         small = (
             large.join(down, "hi")
@@ -85,17 +84,15 @@ def components(links: DataFrame, max_rounds: int = 64) -> DataFrame:
             .distinct()
         )
         new = written(small, "links")
-        after = _digest(new)
         dropped(cur)
-        cur, before, state = new, state, after
-        if after == before:
-            break
+        cur = new
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
-    # every node now points to its component's smallest node, which itself has no row
-    return cur.groupBy(F.col("hi").alias("node")).agg(F.min("lo").alias("component"))
+    return cur.select(F.col("hi").alias("node"), F.col("lo").alias("component"))
 
 
-def _digest(links: DataFrame) -> tuple:
-    row = links.agg(F.count("*"), F.sum(F.xxhash64("hi", "lo").cast("decimal(38,0)"))).first()
-    return row[0], row[1]
+def _only_stars(links: DataFrame) -> bool:
+    """Whether every node of distinct links (hi, lo) either has one link down and none up, or links up only: nothing is left to do then."""
+    ends = links.select(F.col("hi").alias("node"), F.lit(1).alias("down"), F.lit(0).alias("up")).union(links.select("lo", F.lit(0), F.lit(1)))
+    nodes = ends.groupBy("node").agg(F.sum("down").alias("down"), F.max("up").alias("up"))
+    return nodes.where("down > 1 or down = 1 and up = 1").agg(F.count("*")).first()[0] == 0
