@@ -155,7 +155,7 @@ def _cuts(slim: DataFrame, planned: DataFrame, seed: int) -> DataFrame:
     )
 
 
-def _used(docs: DataFrame, target_entropy, repeat_limit, budget, block_tokens: int, seed: int, text_col: str, source_col: str, with_text: bool):
+def _used(docs: DataFrame, target_entropy, repeat_limit, budget, block_tokens: int, seed: int, text_col: str, source_col: str, with_text: bool, rounds: float = 1.0):
     """(uses, plan). uses: the columns of docs as c0, c1, ... (without the text if asked), source, tokens, block, epoch and order, a row per use."""
     columns = docs.columns
     named = docs.toDF(*[f"c{i}" for i in range(len(columns))])
@@ -167,7 +167,7 @@ def _used(docs: DataFrame, target_entropy, repeat_limit, budget, block_tokens: i
     slim = _shared.written(rows.select(*([] if with_text else carried), "source", "tokens", "doc"), "slim")
     per_source = _shared.written(sizes(slim.select("source", "tokens")), "sources")
     total = per_source.agg(F.sum("tokens")).first()[0] or 0
-    budget = float(total) if budget is None else budget
+    budget = rounds * total if budget is None else budget
     exponent = 1.0
     if total:
         if target_entropy is not None:
@@ -207,14 +207,15 @@ def mix(
     text_col: str = "text",
     source_col: str = "source",
     with_text: bool = True,
+    rounds: float = 1.0,
 ) -> tuple[DataFrame, DataFrame]:
     """(docs with mix_tokens, mix_epoch, mix_block and mix_order, a row per use of a document; the sources with their weights).
 
     With a target entropy the exponent is the largest that meets it, with a repeat limit it is at least the least
-    that keeps to it. budget None: as many tokens as there are. A source's uses, sorted by mix_epoch and mix_order, are its
+    that keeps to it. budget None: `rounds` times as many tokens as there are. A source's uses, sorted by mix_epoch and mix_order, are its
     permutations of blocks. Without the text nothing is read from docs but once.
     """
-    uses, plan = _used(docs, target_entropy, repeat_limit, budget, block_tokens, seed, text_col, source_col, with_text)
+    uses, plan = _used(docs, target_entropy, repeat_limit, budget, block_tokens, seed, text_col, source_col, with_text, rounds)
     own = {"mix_tokens": "tokens", "mix_epoch": "epoch", "mix_block": "block", "mix_order": "order"}
     kept = [F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns) if c.lower() not in own and (with_text or c != text_col)]
     return uses.select(*kept, *[F.col(v).alias(k) for k, v in own.items()]), plan
@@ -236,19 +237,28 @@ def positions(uses: DataFrame) -> DataFrame:
     return met.select("source", "epoch", "block", (F.col("before") + inside).alias("position"))
 
 
-def op6_source_mixing(spark, sf_dir: str) -> DataFrame:
+def op6_source_mixing(spark, sf_dir: str, repeat_limit: float = 1.05, rounds: float = 1.0, block_tokens: int = 100_000) -> DataFrame:
     """Each use of a document in the mixture, with its block's place in the source's permutation of the epoch.
 
-    Sources move towards even weights as far as none is used more than 1.05 times.
+    Sources move towards even weights as far as none is used more than `repeat_limit` times; the budget is `rounds` times all tokens.
+    The defaults leave nearly all documents at one use; the registered query is `several_epochs`.
     """
     docs = _shared.table(spark, sf_dir, "documents").select("doc_id", "source", "text")
-    taken, _ = mix(docs, repeat_limit=1.05, with_text=False)
+    taken, _ = mix(docs, repeat_limit=repeat_limit, block_tokens=block_tokens, with_text=False, rounds=rounds)
     uses = taken.select("doc_id", "source", F.col("mix_tokens").alias("n_tokens"), F.col("mix_epoch").alias("epoch"), F.col("mix_block").alias("block"), F.col("mix_order").alias("order"))
     places = positions(uses).select(F.col("source").alias("s"), F.col("epoch").alias("e"), F.col("block").alias("b"), "position")
     out = uses.join(places, _same("source", "s") & (F.col("epoch") == F.col("e")) & (F.col("block") == F.col("b")), "left")
     return out.select("doc_id", "source", "n_tokens", "epoch", "block", "position")
 
 
+def several_epochs(spark, sf_dir: str) -> DataFrame:
+    """`op6_source_mixing` over 2.5 times all tokens, none used more than 2.625 times, in blocks of 2,000 tokens.
+
+    The limit is as near to the mean as at one epoch, so it binds likewise; whole epochs come before the one that is cut.
+    """
+    return op6_source_mixing(spark, sf_dir, repeat_limit=2.625, rounds=2.5, block_tokens=2_000)
+
+
 def mixed(docs: DataFrame, repeat_limit: float = 1.5) -> DataFrame:
     """docs with small sources repeated: every document stays at least once, none comes more than twice."""
     uses, _ = _used(docs, None, repeat_limit, "cover", 100_000, 17, "text", "source", True)
