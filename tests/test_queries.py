@@ -14,6 +14,28 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert_same(ALL[name](spark, sf), duck, SQL[name])
 
 
+def test_measures_of_plans_run_them(spark, sf, tmp_path):
+    """On twice the events and orders other numbers come out, still those of SQL."""
+    import os
+
+    import duckdb
+
+    con = duckdb.connect()
+    con.execute("set timezone='UTC'")
+    shifted = {"events": "event_id + 1e9::BIGINT AS event_id, user_id + 1e6::BIGINT AS user_id", "orders": "o_orderkey + 1e9::BIGINT AS o_orderkey, o_custkey + 1e6::BIGINT AS o_custkey"}
+    for f in os.listdir(sf):
+        t = f.removesuffix(".parquet")
+        if t in shifted:
+            con.execute(f"copy (from '{sf}/{f}' union all by name select * replace ({shifted[t]}) from '{sf}/{f}') to '{tmp_path}/{f}'")
+        else:
+            os.symlink(f"{sf}/{f}", tmp_path / f)
+        con.execute(f"create view {t} as from '{tmp_path}/{f}'")
+    for name in ("measure_boundaries",):
+        once, twice = (sorted(map(tuple, ALL[name](spark, d).collect())) for d in (sf, str(tmp_path)))
+        assert once != twice, name
+        assert_same(ALL[name](spark, str(tmp_path)), con, SQL[name])
+
+
 def test_every_query_has_sql():
     assert set(ALL) == set(SQL)
 
