@@ -30,7 +30,7 @@ def test_measures_of_plans_run_them(spark, sf, tmp_path):
         else:
             os.symlink(f"{sf}/{f}", tmp_path / f)
         con.execute(f"create view {t} as from '{tmp_path}/{f}'")
-    for name in ("measure_boundaries", "measure_exchanges", "measure_stages"):
+    for name in ("measure_boundaries", "measure_stages", "measure_exchanges", "program_diagram"):
         once, twice = (sorted(map(tuple, ALL[name](spark, d).collect())) for d in (sf, str(tmp_path)))
         assert once != twice, name
         assert_same(ALL[name](spark, str(tmp_path)), con, SQL[name])
