@@ -138,7 +138,7 @@ def fit(docs: DataFrame, id_col: str = "doc_id", rows_per_label: int = 2500, max
 
     counts = np.zeros((len(labels), (1 << BUCKET_BITS) + 1), np.int64)
     # the sample is bounded, so a few tasks count it, and a few arrays of fixed size reach the driver
-    for row in sample.coalesce(8).mapInArrow(count, "label int, counts binary").toLocalIterator():
+    for row in sample.coalesce(8).mapInArrow(_shared.given_back(count), "label int, counts binary").toLocalIterator():
         counts[row[0]] += np.frombuffer(row[1], "<i8")
     counts = counts[:, :-1] + 0.5
     logp = np.log(counts / counts.sum(1, keepdims=True))
@@ -175,7 +175,7 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], text_col: str
             score = np.where(known, score if names else 0.0, 0.0)
             yield pa.RecordBatch.from_arrays([*b.columns[:width], pa.array(lang, pa.string()), pa.array(score)], schema.names)
 
-    return docs.select(*keep, F.col(text_col).cast("string").alias("__text")).mapInArrow(run, schema)
+    return docs.select(*keep, F.col(text_col).cast("string").alias("__text")).mapInArrow(_shared.given_back(run), schema)
 
 
 def held_out(id_col: str = "doc_id"):
